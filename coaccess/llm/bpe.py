@@ -58,6 +58,18 @@ class Codec:
         return ",".join(map(self.text_of.__getitem__, ids))
 
 
+_CODECS: dict[int, Codec] = {}
+
+
+def codec_for(spec: str) -> Codec:
+    """The worker's codec of this vocabulary; it and its known words outlive a task."""
+    key = hash(spec)
+    if key not in _CODECS:
+        _CODECS.clear()
+        _CODECS[key] = Codec(spec)
+    return _CODECS[key]
+
+
 def _shipped(df: DataFrame, path: str | None):
     return df.sparkSession.sparkContext.broadcast(Path(path or default_vocabulary()).read_text())
 
@@ -74,7 +86,7 @@ def encode(df: DataFrame, path: str | None = None, text: str = "text") -> DataFr
     spec = _shipped(df, path)
 
     def start():
-        codec = Codec(spec.value)
+        codec = codec_for(spec.value)
         return lambda texts: [_ids_array(codec.encode(texts.to_pylist()))]
 
     return append_columns(df, [text], IDS, start)
@@ -85,7 +97,7 @@ def decode(df: DataFrame, path: str | None = None, ids: str = "ids") -> DataFram
     spec = _shipped(df, path)
 
     def start():
-        codec = Codec(spec.value)
+        codec = codec_for(spec.value)
         return lambda column: [pa.array([codec.decode(x or ()) for x in column.to_pylist()], pa.string())]
 
     return append_columns(df, [ids], [T.StructField("decoded", T.StringType())], start)
@@ -96,7 +108,7 @@ def round_trip(df: DataFrame, path: str | None = None, text: str = "text", with_
     spec = _shipped(df, path)
 
     def start():
-        codec = Codec(spec.value)
+        codec = codec_for(spec.value)
         digest = lambda s: hashlib.sha256(s.encode()).hexdigest()
 
         def compute(texts):

@@ -6,11 +6,12 @@ import tempfile
 import uuid
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
-#: Rows of one Arrow batch that are worked on together; bounds what a task holds.
-CHUNK = 256
+#: Rows, and bytes of input text, of one Arrow batch that are worked on together; bound what a task holds.
+CHUNK, CHUNK_BYTES = 1024, 8 << 20
 
 
 def without(df: DataFrame, names) -> DataFrame:
@@ -19,6 +20,21 @@ def without(df: DataFrame, names) -> DataFrame:
     return df.select(*[df[f"`{c}`"] for c in df.columns if c.lower() not in low])
 
 
+def chunks(batch: pa.RecordBatch, column: str):
+    """(first row, rows) of successive parts of ``batch`` within both bounds; a longer text is a part of its own."""
+    values = batch.column(batch.schema.get_field_index(column))
+    sized = pa.types.is_string(values.type) or pa.types.is_binary(values.type) or pa.types.is_large_string(values.type)
+    sizes = pc.fill_null(pc.binary_length(values), 0).to_pylist() if sized else [0] * batch.num_rows
+    first, held = 0, 0
+    for i, size in enumerate(sizes):
+        if i > first and (i - first == CHUNK or held + size > CHUNK_BYTES):
+            yield first, i - first
+            first, held = i, 0
+        held += size
+    if first < batch.num_rows:
+        yield first, batch.num_rows - first
+
+
 def append_columns(df: DataFrame, inputs: list[str], fields: list[T.StructField], start) -> DataFrame:
     """``df`` with ``fields`` appended, computed chunk by chunk in Arrow.
 
@@ -34,8 +50,8 @@ def append_columns(df: DataFrame, inputs: list[str], fields: list[T.StructField]
     def run(batches):
         compute = start()
         for batch in batches:
-            for at in range(0, batch.num_rows, CHUNK):
-                part = batch.slice(at, CHUNK)
+            for at, rows in chunks(batch, wanted[0]):
+                part = batch.slice(at, rows)
                 made = compute(*[part.column(part.schema.get_field_index(c)) for c in wanted])
                 yield pa.RecordBatch.from_arrays(
                     [part.column(part.schema.get_field_index(c)) for c in kept] + made, names=[f.name for f in schema]

@@ -17,7 +17,7 @@ import regex
 PRE_TOKENS = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 
 #: Distinct words whose result is remembered between chunks, and the longest such word.
-REMEMBERED, LONGEST_REMEMBERED = 300_000, 64
+REMEMBERED, LONGEST_REMEMBERED = 600_000, 64
 
 
 def byte_alphabet() -> dict[str, int]:
@@ -113,20 +113,21 @@ class MergeTrie:
         for word in sorted(words):
             del last[shared_prefix(before, word) :]
             for depth in range(len(last) + 1, len(word) + 1):
-                for start in range(max(0, depth - longest), depth):
+                start = depth - longest if depth > longest else 0
+                while True:
                     token = piece(word[start:depth])
-                    if token is None:
-                        continue
-                    if start:
+                    if token is not None:
+                        if not start:
+                            break
                         key = last[start - 1] << 32 | token
                         fits = borders.get(key)
                         if fits is None:
                             if len(borders) > 1_000_000:
                                 borders.clear()
                             fits = borders[key] = holds(last[start - 1], token)
-                        if not fits:
-                            continue
-                    break
+                        if fits:
+                            break
+                    start += 1
                 last.append(token)
             tokens, depth = [], len(word)
             while depth:
