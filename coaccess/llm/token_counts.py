@@ -23,18 +23,40 @@ from coaccess.llm.trie import UnigramTrie, Vocabulary, WordCache
 FIELDS = [T.StructField("n_pretokens", T.LongType()), T.StructField("n_tokens", T.LongType())]
 
 
+class Counter:
+    """Counts of one vocabulary, with the words that it knows so far."""
+
+    def __init__(self, spec: str, shift: float):
+        vocabulary = Vocabulary(spec)
+        self.split, self.cache = vocabulary.splitter(), WordCache(UnigramTrie(vocabulary, shift), lambda word: 1)
+
+    def __call__(self, texts: list[str | None]) -> tuple[list[int], list[int]]:
+        words = [self.split(t or "") for t in texts]
+        count = self.cache.look_up(words).__getitem__
+        return [len(w) for w in words], [sum(map(count, w)) for w in words]
+
+
+_COUNTERS: dict[tuple[int, float], Counter] = {}
+
+
+def counter_for(spec: str, shift: float) -> Counter:
+    """The worker's counter; it and its known words outlive a task."""
+    key = (hash(spec), shift)
+    if key not in _COUNTERS:
+        _COUNTERS.clear()
+        _COUNTERS[key] = Counter(spec, shift)
+    return _COUNTERS[key]
+
+
 def count_tokens(df: DataFrame, path: str | None = None, text: str = "text", shift: float = 2.7) -> DataFrame:
     """``df`` with ``n_pretokens`` and ``n_tokens`` of ``text`` under the vocabulary at ``path``."""
     spec = df.sparkSession.sparkContext.broadcast(Path(path or default_vocabulary()).read_text())
 
     def start():
-        vocabulary = Vocabulary(spec.value)
-        split, cache = vocabulary.splitter(), WordCache(UnigramTrie(vocabulary, shift), lambda word: 1)
+        counter = counter_for(spec.value, shift)
 
         def compute(texts):
-            words = [split(t or "") for t in texts.to_pylist()]
-            count = cache.look_up(words).__getitem__
-            return [pa.array([len(w) for w in words], pa.int64()), pa.array([sum(map(count, w)) for w in words], pa.int64())]
+            return [pa.array(c, pa.int64()) for c in counter(texts.to_pylist())]
 
         return compute
 
