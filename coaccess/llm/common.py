@@ -8,6 +8,7 @@ import uuid
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 #: Rows, and bytes of input text, of one Arrow batch that are worked on together; bound what a task holds.
@@ -82,3 +83,39 @@ def scratch_path(spark: SparkSession, name: str) -> str:
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+def written(df: DataFrame, name: str) -> DataFrame:
+    """``df`` as a Parquet table in the shared folder, for tables too large for the wider checkpoint format."""
+    path = scratch_path(df.sparkSession, name)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+#: Bits of the table that ``possible_members`` looks into (4 KB a row): its size never depends on the data.
+MEMBER_BITS, ROW_BITS = 1 << 25, 1 << 15
+
+
+def member_table(ids: DataFrame) -> DataFrame:
+    """One bit for each hash value among ``ids`` (column id), in at most 1024 rows of 4 KB."""
+    place = F.pmod(F.xxhash64("id"), F.lit(MEMBER_BITS))
+    rows = ids.where("id is not null").select((place / ROW_BITS).cast("long").alias("_row"), (place % ROW_BITS).cast("long").alias("_bit"))
+    return rows.groupBy("_row").agg(F.bitmap_construct_agg("_bit").alias("_bits"))
+
+
+def possible_members(df: DataFrame, key: str, table: DataFrame) -> DataFrame:
+    """``df`` with ``_maybe``: false only where ``key`` is surely not among the ids of ``table``."""
+    place = F.pmod(F.xxhash64(F.col(key).cast("long")), F.lit(MEMBER_BITS))
+    df = df.withColumns({"_row": (place / ROW_BITS).cast("long"), "_bit": (place % ROW_BITS).cast("int")})
+    df = df.join(F.broadcast(table), "_row", "left")
+    byte = F.conv(F.hex(F.substring(F.col("_bits"), (F.col("_bit") / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+    bit = F.expr("shiftright(coalesce(_byte, 0), _bit % 8) % 2 = 1")
+    return df.withColumn("_byte", byte).withColumn("_maybe", bit).drop("_row", "_bit", "_bits", "_byte")
+
+
+def keep_listed(df: DataFrame, key: str, ids: DataFrame, listed: bool = True, table: DataFrame | None = None) -> DataFrame:
+    """Rows of ``df`` whose ``key`` is among ``ids`` (or is not); only possible members are shuffled."""
+    marked = possible_members(df, key, member_table(ids) if table is None else table)
+    ids = ids.select(F.col("id").alias("_id")).distinct().hint("shuffle_hash")
+    exact = marked.where("_maybe").join(ids, F.col(key) == F.col("_id"), "left_semi" if listed else "left_anti")
+    return (exact if listed else exact.unionByName(marked.where("not _maybe"))).drop("_maybe")

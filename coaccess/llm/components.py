@@ -22,7 +22,7 @@ def components(edges: DataFrame) -> DataFrame:
     """``id, component`` (smallest id that can be reached) for every end of ``edges`` (columns a, b).
 
     A round points every vertex at the smallest of itself and its neighbours, follows the pointers to their end by
-    doubling, and contracts the graph; at least half of the vertices go each time, long paths at once.
+    doubling, and contracts the graph: long paths go at once, hubs in two rounds.
     A component's smallest vertex always points at itself, so its id is the label that remains.
     """
     left = cut(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct())
