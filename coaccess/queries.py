@@ -1,4 +1,8 @@
 """Registry of the engine's own queries and of their DuckDB oracles."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from __future__ import annotations
+
+from coaccess.plans import core_queries
+
+QUERIES = dict(core_queries.QUERIES)
+ORACLES = dict(core_queries.ORACLES)
