@@ -101,7 +101,6 @@ def count_min_aggregate(depth: int = 4, width: int = 4096, seed: int = 42) -> Ag
     return Aggregate(lambda: ([0] * (depth * width),), add, lambda a, b: ((np.array(a[0]) + np.array(b[0])).tolist(),), rows, state, result)
 
 
-@F.udtf(returnType="idx: bigint, key: bigint")
 class CoAccessGroups:
     """Table function: ``SELECT * FROM co_access_groups(TABLE(patterns) WITH SINGLE PARTITION)`` over (pattern, m, rho)."""
 
@@ -121,7 +120,6 @@ class CoAccessGroups:
                     yield m, min(g)
 
 
-@F.udtf(returnType="pos: int, gram: string")
 class WordGrams:
     """Table function: the n-grams of a text's lower-case ASCII words."""
 
@@ -133,21 +131,19 @@ class WordGrams:
             yield i, " ".join(words[i : i + n])
 
 
-@F.pandas_udf("double")
 def hinge(dot: pd.Series, y: pd.Series) -> pd.Series:
     return np.maximum(0.0, 1.0 - y * dot)
 
 
-@F.pandas_udf("double")
 def mean_hinge(dot: pd.Series, y: pd.Series) -> float:
     return float(np.maximum(0.0, 1.0 - y * dot).mean())
 
 
 def register(spark: SparkSession) -> None:
     """Names for SQL text: hinge, mean_hinge, logloss, access_cost, co_access_groups, word_grams."""
-    spark.udf.register("hinge", hinge)
-    spark.udf.register("mean_hinge", mean_hinge)
-    spark.udtf.register("co_access_groups", CoAccessGroups)
-    spark.udtf.register("word_grams", WordGrams)
+    spark.udf.register("hinge", F.pandas_udf(hinge, "double"))
+    spark.udf.register("mean_hinge", F.pandas_udf(mean_hinge, "double"))
+    spark.udtf.register("co_access_groups", F.udtf(CoAccessGroups, returnType="idx: bigint, key: bigint"))
+    spark.udtf.register("word_grams", F.udtf(WordGrams, returnType="pos: int, gram: string"))
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION logloss(dot DOUBLE, y DOUBLE) RETURNS DOUBLE RETURN greatest(0D, -y * dot) + log1p(exp(-abs(y * dot)))")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION access_cost(size DOUBLE, t_seek DOUBLE) RETURNS DOUBLE RETURN t_seek + size")

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from coaccess.plans import core_queries
+from coaccess.plans import core_queries, relational
 
-QUERIES = dict(core_queries.QUERIES)
-ORACLES = dict(core_queries.ORACLES)
+QUERIES = core_queries.QUERIES | relational.QUERIES
+ORACLES = core_queries.ORACLES | relational.ORACLES
