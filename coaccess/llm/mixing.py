@@ -32,7 +32,7 @@ from coaccess.llm.common import cut, load, without
 
 #: How much of its natural token total each domain shall have; 1 where nothing is named.
 SHARES = {"toxic": 0.1}
-FEATURES = 1 << 15
+FEATURES = 1 << 14
 
 
 def label_domains(labels: DataFrame) -> DataFrame:
@@ -105,25 +105,37 @@ class Mixture:
         return r
 
 
-def fit_rates(posteriors: DataFrame, names: list[str], target: dict[str, float] | None = None, shares: dict[str, float] | None = None, steps: int = 30, tolerance: float = 1e-6) -> Mixture:
-    """Rates for ``target`` token totals by domain, or for ``shares`` of the natural totals."""
+def fit_rates(posteriors: DataFrame, names: list[str], target: dict[str, float] | None = None, shares: dict[str, float] | None = None, steps: int = 30, tolerance: float = 1e-4) -> Mixture:
+    """Rates for ``target`` token totals by domain, or for ``shares`` of the natural totals.
+
+    The whitening matrix is that of the documents whose rate is above zero, as the others do not answer to a step; where
+    such a step overshoots, the matrix of all documents is used, whose step is always safe.
+    """
     p, n = [F.col(f"p_{x}") for x in names], F.col("n_tokens")
     k = len(names)
-    first = posteriors.agg(*[F.sum(n * p[i] * p[j]) for i in range(k) for j in range(i, k)], *[F.sum(n * p[i]) for i in range(k)]).first()
-    values = [float(x or 0) for x in first]
-    a = np.zeros((k, k))
-    for (i, j), x in zip([(i, j) for i in range(k) for j in range(i, k)], values, strict=False):
-        a[i, j] = a[j, i] = x
-    natural = np.array(values[-k:])
+    upper = [(i, j) for i in range(k) for j in range(i, k)]
+
+    def totals(rate: Column) -> tuple[np.ndarray, np.ndarray]:
+        active = F.when(rate > 0, n).otherwise(0)
+        sums = posteriors.agg(*[F.sum(rate * n * q) for q in p], *[F.sum(active * p[i] * p[j]) for i, j in upper]).first()
+        values, a = [float(x or 0) for x in sums], np.zeros((k, k))
+        for (i, j), x in zip(upper, values[k:], strict=True):
+            a[i, j] = a[j, i] = x
+        return np.array(values[:k]), a
+
+    natural, everyone = totals(F.lit(1.0))
     shares = SHARES if shares is None else shares
     wanted = np.array([target[x] for x in names]) if target is not None else natural * [shares.get(x, 1.0) for x in names]
-    whiten = np.linalg.pinv(a)
-    found = Mixture(names, natural, wanted, natural.copy(), [])
     scale = np.maximum(wanted, 1e-9 * max(1.0, wanted.sum()))
-    while len(found.history) < steps and np.max(np.abs(found.reached - wanted) / scale) > tolerance:
+    found, active, error = Mixture(names, natural, wanted, natural.copy(), []), everyone, np.inf
+    while len(found.history) < steps:
+        now = float(np.max(np.abs(found.reached - wanted) / scale))
+        if now <= tolerance:
+            break
+        whiten = np.linalg.pinv(active if now < error else everyone)
+        error = now
         found.history.append(whiten @ (found.reached - wanted))
-        rate = found.rate()
-        found.reached = np.array([float(x or 0) for x in posteriors.agg(*[F.sum(rate * n * q) for q in p]).first()])
+        found.reached, active = totals(found.rate())
     return found
 
 
