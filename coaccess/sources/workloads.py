@@ -70,8 +70,8 @@ def d_cat(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     key = (F.col("l_orderkey") * 8 + F.col("l_linenumber")).alias("ex_id")
     columns = {"brand": "p_brand", "type": "p_type", "size": "p_size", "nation": "n_name", "region": "r_name", "flag": "l_returnflag", "status": "l_linestatus"}
     values = F.explode(F.array(*[F.concat(F.lit(f"{k}="), F.col(c).cast("string")) for k, c in columns.items()]))
-    cells = rows.select(key, values.alias("t")).select("ex_id", token_index(F.col("t")).alias("idx"), F.lit(1.0).alias("val"))
-    return cells, rows.select(key, F.when(F.col("l_quantity") > 25, 1.0).otherwise(-1.0).alias("label"))
+    cells = rows.select(key, values.alias("t")).select("ex_id", token_index(F.col("t")).alias("idx"), F.lit(1.0).alias("val")).distinct()  # line numbers repeat
+    return cells, rows.groupBy(key).agg(F.max(F.when(F.col("l_quantity") > 25, 1.0).otherwise(-1.0)).alias("label"))
 
 
 def d_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -119,6 +119,6 @@ DUCK = {
     "ngram": f"cells AS MATERIALIZED ({_IDX} ({_PAIRS}) AS z), labels AS MATERIALIZED ({_TEXT_LABELS})",
     "basket": """cells AS MATERIALIZED (SELECT DISTINCT l_orderkey AS ex_id, l_partkey AS idx, 1.0::DOUBLE AS val FROM lineitem),
  labels AS MATERIALIZED (SELECT o_orderkey AS ex_id, CASE WHEN o_totalprice > (SELECT quantile_cont(o_totalprice, 0.5) FROM orders) THEN 1.0::DOUBLE ELSE -1.0::DOUBLE END AS label FROM orders)""",
-    "cat": f"""cells AS MATERIALIZED ({_IDX} ({_CAT}) AS z),
- labels AS MATERIALIZED (SELECT l_orderkey * 8 + l_linenumber AS ex_id, CASE WHEN l_quantity > 25 THEN 1.0::DOUBLE ELSE -1.0::DOUBLE END AS label FROM lineitem)""",
+    "cat": f"""cells AS MATERIALIZED ({_IDX} (SELECT DISTINCT ex_id, t FROM ({_CAT}) AS y) AS z),
+ labels AS MATERIALIZED (SELECT l_orderkey * 8 + l_linenumber AS ex_id, max(CASE WHEN l_quantity > 25 THEN 1.0::DOUBLE ELSE -1.0::DOUBLE END) AS label FROM lineitem GROUP BY 1)""",
 }
