@@ -85,7 +85,7 @@ def ngram_frequency(spark, sf):
 @query("vocabulary_index", f"SELECT t, row_number() OVER (ORDER BY n DESC, t) AS idx FROM (SELECT t, count(*) AS n FROM ({workloads._TEXT}) AS q GROUP BY t) AS z")
 def vocabulary_index(spark, sf):
     docs = load(spark, sf, "documents")
-    return workloads.vocabulary(docs.select(F.col("doc_id").alias("ex_id"), F.explode(workloads.ngrams("text")).alias("t")).distinct())
+    return workloads.vocabulary(docs.select(F.col("doc_id").alias("ex_id"), F.explode(workloads.words_of("text")).alias("t")).distinct())
 
 
 @query("top_k_exact", f"WITH {DUCK['text']} SELECT idx, count(*) AS n FROM cells GROUP BY idx ORDER BY n DESC, idx LIMIT 100")

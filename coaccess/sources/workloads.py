@@ -12,18 +12,22 @@ from coaccess.functions.hashing import duck_int, token_index
 from coaccess.session import load
 
 
-def ngrams(text: str, n: int = 1):
-    """Array of the n-grams of lower-case ASCII words."""
-    words = F.regexp_extract_all(F.lower(F.col(text)), F.lit("[a-z]+"), F.lit(0))
+def words_of(text: str):
+    """Lower-case ASCII words of a text column."""
+    return F.regexp_extract_all(F.lower(F.col(text)), F.lit("[a-z]+"), F.lit(0))
+
+
+def ngrams(words: str, n: int = 1):
+    """Array of the n-grams of a column of words (a column, so that the text is split once)."""
     if n == 1:
-        return words
+        return F.col(words)
     starts = F.when(F.size(words) >= n, F.sequence(F.lit(1), F.size(words) - (n - 1))).otherwise(F.expr("cast(array() as array<int>)"))
-    return F.transform(starts, lambda i: F.array_join(F.slice(words, i, n), " "))
+    return F.transform(starts, lambda i: F.array_join(F.slice(F.col(words), i, n), " "))
 
 
 def featurise(docs: DataFrame, key: str, text: str, n: int = 1, counts: bool = False, mode: str = "hash") -> DataFrame:
     """Cells of a text column: hashed indices (default), or a vocabulary ranked by frequency."""
-    each = docs.select(F.col(key).alias("ex_id"), F.explode(ngrams(text, n)).alias("t"))
+    each = docs.select(F.col(key).alias("ex_id"), words_of(text).alias("_words")).select("ex_id", F.explode(ngrams("_words", n)).alias("t"))
     cells = each.groupBy("ex_id", "t").agg(F.count(F.lit(1)).cast("double").alias("val"))
     cells = cells if counts else cells.withColumn("val", F.lit(1.0))
     if mode == "hash":
