@@ -274,3 +274,12 @@ def near_duplicates(
 
 def op9_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(load(spark, sf_dir, "embeddings"))[0]
+
+
+OP9_SQL = """
+WITH RECURSIVE v AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings WHERE embedding IS NOT NULL),
+l AS (SELECT a.vec_id AS a, b.vec_id AS b FROM v AS a JOIN v AS b ON a.vec_id <> b.vec_id AND list_cosine_similarity(a.e, b.e) >= 0.95),
+r AS (SELECT vec_id AS a, vec_id AS b FROM embeddings UNION SELECT r.a, l.b FROM r JOIN l ON r.b = l.a)
+SELECT m.a AS vec_id, CAST((SELECT count(*) FROM l WHERE l.a = m.a) AS BIGINT) AS n_links, m.c AS component_id, m.a = m.c AS kept
+FROM (SELECT a, min(b) AS c FROM r GROUP BY a) AS m
+"""
