@@ -599,6 +599,6 @@ def flagship_training(spark, sf):
     cells, labels = cut(cells), cut(labels)
     index_map, out = partition.build_index_map(cells, 100, 1.0, RHO, "exact")[0], None
     for method in ("per_index", "co_access"):
-        fitted = train.CoAccessTrainer(task="svm", method=method, workers=8, batch_size=64, epochs=2).fit(cells, labels, index_map)
+        fitted = train.CoAccessTrainer(task="svm", method=method, workers=8, batch_size=256, epochs=2).fit(cells, labels, index_map)
         out = fitted.metrics if out is None else out.unionByName(fitted.metrics)
     return out
