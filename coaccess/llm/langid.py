@@ -68,8 +68,8 @@ class Featuriser:
 
 def linear_svm(x: np.ndarray, y: np.ndarray, c: float = 10.0, epochs: int = 12, seed: int = 7) -> np.ndarray:
     """Weights (last one: bias) of a hinge-loss machine, by dual coordinate descent; y is +1 or -1."""
-    x = np.hstack([x, np.ones((len(x), 1))])
-    w, alpha, norm, order = np.zeros(x.shape[1]), np.zeros(len(x)), (x * x).sum(1), np.random.default_rng(seed)
+    x = np.hstack([x, np.ones((len(x), 1), x.dtype)])
+    w, alpha, norm, order = np.zeros(x.shape[1]), np.zeros(len(x)), np.einsum("ij,ij->i", x, x), np.random.default_rng(seed)
     for _ in range(epochs):
         for i in order.permutation(len(x)):
             new = min(max(alpha[i] - (y[i] * (x[i] @ w) - 1) / norm[i], 0.0), c)
@@ -128,7 +128,7 @@ def held_out(doc_id="doc_id"):
     return F.coalesce(F.crc32(F.col(doc_id).cast("string").cast("binary")) % 3 == 1, F.lit(False))
 
 
-def fit(labelled: DataFrame, per_language: int = 600, text: str = "text", lang: str = "lang", key: str = "doc_id") -> LanguageModel:
+def fit(labelled: DataFrame, per_language: int = 300, text: str = "text", lang: str = "lang", key: str = "doc_id") -> LanguageModel:
     """Learn from ``labelled``: per language the ``per_language`` rows of smallest hash, whole texts."""
     order = Window.partitionBy("_lang").orderBy("_h", "_key")
     keys = labelled.select(F.col(key).alias("_key"), F.col(lang).alias("_lang")).where("_lang is not null and _key is not null")
@@ -150,7 +150,7 @@ def fit(labelled: DataFrame, per_language: int = 600, text: str = "text", lang:
     found.sort(key=lambda r: (r["_key"], r["_lang"]))
     if not found:
         return LanguageModel(Tournament([]), {})
-    x = np.array([np.frombuffer(r["_v"], np.float16) for r in found], np.float64)
+    x = np.array([np.frombuffer(r["_v"], np.float16) for r in found], np.float32)
     label = np.array([r["_lang"] for r in found])
     family = np.array([FAMILY_OF.get(r["_lang"], "other") for r in found])
     names = sorted(set(family))
