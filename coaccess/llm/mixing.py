@@ -28,7 +28,7 @@ from pyspark.ml.functions import vector_to_array
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from coaccess.llm.common import cut, load, without
+from coaccess.llm.common import cut, load, without, written
 
 #: How much of its natural token total each domain shall have; 1 where nothing is named.
 SHARES = {"toxic": 0.1}
@@ -161,7 +161,9 @@ def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: every document as often as its rate says."""
-    model, mixture, _ = plan_mixture(docs, load(spark, sf_dir, "labels"))
-    rows = model.posteriors(docs).withColumn("_copies", copies(mixture.rate()).cast("int")).where(F.col("_copies") > 0)
+    model = learn_domains(docs, label_domains(load(spark, sf_dir, "labels")))
+    rows = written(model.posteriors(docs), "posteriors")  # the classifier runs once for each document
+    mixture = fit_rates(rows, model.names)
+    rows = rows.withColumn("_copies", copies(mixture.rate()).cast("int")).where(F.col("_copies") > 0)
     once = rows.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
     return once.select(*docs.columns)
