@@ -93,11 +93,11 @@ def written(df: DataFrame, name: str) -> DataFrame:
 
 
 #: Bits of the table that ``possible_members`` looks into (4 KB a row): its size never depends on the data.
-MEMBER_BITS, ROW_BITS = 1 << 25, 1 << 15
+MEMBER_BITS, ROW_BITS = 1 << 23, 1 << 15
 
 
 def member_table(ids: DataFrame) -> DataFrame:
-    """One bit for each hash value among ``ids`` (column id), in at most 1024 rows of 4 KB."""
+    """One bit for each hash value among ``ids`` (column id), in at most 256 rows of 4 KB."""
     place = F.pmod(F.xxhash64("id"), F.lit(MEMBER_BITS))
     rows = ids.where("id is not null").select((place / ROW_BITS).cast("long").alias("_row"), (place % ROW_BITS).cast("long").alias("_bit"))
     return rows.groupBy("_row").agg(F.bitmap_construct_agg("_bit").alias("_bits"))

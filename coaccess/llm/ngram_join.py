@@ -12,7 +12,8 @@ counts double; if even that is too little (not seen on any data), it is compared
 
 Texts that are equal are one class from the start. Candidates are checked exactly on the sets. Only components
 are asked for, so pairs already known to be connected are not checked: each document first meets the member
-of its signatures that most of them name, then the last member, and only pairs that are still apart are listed.
+of its signatures that most of them name. Pairs that are still apart are held against each other by parity
+sketches, which bound their difference from below, and only those that pass are checked.
 
 Defined results: a null text and one without words have the empty set and link with nothing; fewer than
 ``WORDS`` words are one shingle; rows that share a doc_id are one document (linked if any of its texts is);
@@ -31,8 +32,11 @@ from pyspark.sql import functions as F
 
 from coaccess.llm.common import CHUNK, cut, keep_listed, load, written
 from coaccess.llm.components import components
+from coaccess.llm.embed_dedup import groups
 
 WORDS, THRESHOLD = 5, 75
+#: Documents of one signature that meet at once.
+TILE = 2048
 #: Bits of a signature's tag: target of others' looks, looks itself, must look, band below; the rest is its slack.
 TARGET, LOOKS, MUST, BELOW, TAG_BITS = 1, 2, 4, 8, 4
 U = np.uint64
@@ -47,7 +51,7 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 class WordHashes(dict):
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 500_000:
+        if len(self) > 100_000:
             self.clear()
         h = self[word] = xxhash.xxh64_intdigest(word)
         return h
@@ -73,8 +77,8 @@ def band(n: int) -> int:
 
 
 def segments(low: int) -> int:
-    """Segments of a band: enough for H + 1 of its largest sets to be non-empty, with some to spare."""
-    return int(0.7 * low) + 4
+    """Segments of a band: more than the H + 1 of the largest sets that look into it, by more than ever stay empty."""
+    return int(0.78 * low) + 6
 
 
 def deletable(low: int) -> int:
@@ -166,23 +170,123 @@ def signature_rows(texts: DataFrame) -> DataFrame:
     return texts.select("id", "text").mapInArrow(run, "key long, id long, tag long")
 
 
+def shared_only(rows: DataFrame) -> DataFrame:
+    """Signatures that stand more than once, and all sizes; one row is held between batches, whatever a key's count."""
+
+    def run(batches):
+        held, repeats = None, False  # the last row so far, and whether the one before it has its key
+        for batch in batches:
+            if held is not None:
+                batch = pa.Table.from_batches([held, batch]).combine_chunks().to_batches()[0]
+            if not batch.num_rows:
+                continue
+            key, tag = (np.asarray(batch.column(c)) for c in ("key", "tag"))
+            equal = key[1:] == key[:-1]
+            keep = np.r_[repeats, equal] | np.r_[equal, False] | (tag < 0)
+            keep[-1] = False  # waits for its successor
+            held, repeats = batch.slice(batch.num_rows - 1), bool(equal[-1]) if len(equal) else repeats
+            yield batch.filter(pa.array(keep))
+        if held is not None:
+            yield held.filter(pa.array((np.asarray(held.column("tag")) < 0) | repeats))
+
+    return rows.repartition("key").sortWithinPartitions("key").mapInArrow(run, rows.schema)
+
+
+def parity_sketch(s: np.ndarray) -> np.ndarray:
+    """Odd or even count of shingles in each of 2^k places, two to four for each shingle, packed to bytes.
+
+    Two sets differ in at least as many shingles as their sketches differ in places, so a sketch can rule a pair out
+    but never a link. Halves folded by exclusive or give the sketch of half the size.
+    """
+    places = max(64, 4 * band(max(len(s), 1)))
+    odd = np.bincount((s >> U(20)).astype(np.int64) & (places - 1), minlength=places) & 1
+    return np.packbits(odd.astype(np.uint8))
+
+
+def fold(sketches: np.ndarray, width: int) -> np.ndarray:
+    while sketches.shape[1] > width:
+        half = sketches.shape[1] // 2
+        sketches = sketches[:, :half] ^ sketches[:, half:]
+    return sketches
+
+
 def set_rows(texts: DataFrame) -> DataFrame:
-    """``id, shingles`` (packed, sorted) of ``texts`` (id, text)."""
+    """``id, shingles`` (packed, sorted), ``n`` and ``sketch`` of ``texts`` (id, text)."""
 
     def run(batches):
         known = WordHashes()
         for batch in batches:
             ids, column = batch.column(0), batch.column(1)
             for first in range(0, batch.num_rows, CHUNK // 4):
-                packed = [shingles(t, known).tobytes() for t in column.slice(first, CHUNK // 4).to_pylist()]
-                yield pa.RecordBatch.from_arrays([ids.slice(first, CHUNK // 4), pa.array(packed, pa.binary())], names=["id", "shingles"])
+                sets = [shingles(t, known) for t in column.slice(first, CHUNK // 4).to_pylist()]
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        ids.slice(first, CHUNK // 4),
+                        pa.array([x.tobytes() for x in sets], pa.binary()),
+                        pa.array([len(x) for x in sets], pa.int64()),
+                        pa.array([parity_sketch(x).tobytes() for x in sets], pa.binary()),
+                    ],
+                    names=["id", "shingles", "n", "sketch"],
+                )
+
+    return texts.select("id", "text").mapInArrow(run, "id long, shingles binary, n long, sketch binary")
+
+
+def possible_pairs(rows: DataFrame, sets: DataFrame) -> DataFrame:
+    """Pairs (a, b) of one signature that lie in different components and that neither size nor sketch rules out.
 
-    return texts.select("id", "text").mapInArrow(run, "id long, shingles binary")
+    ``rows``: key, id, looks (true: a document that looks, false: a target), component; ``sets`` has n and sketch. A
+    signature's documents are dealt to tiles of bounded size, tiles meet pairwise, and only survivors leave a meeting.
+    """
+    count = lambda c: F.greatest(F.lit(1), F.ceil(F.sum(c.cast("int")) / TILE)).cast("int")
+    tiles = rows.groupBy("key").agg(count(F.col("looks")).alias("_l"), count(~F.col("looks")).alias("_m"))
+    rows = rows.join(tiles, "key")
+    mine = F.pmod(F.xxhash64("id"), F.when(F.col("looks"), F.col("_l")).otherwise(F.col("_m"))).cast("int")
+    rows = rows.withColumn("_mine", mine).withColumn("_theirs", F.explode(F.expr("sequence(0, case when looks then _m else _l end - 1)")))
+    rows = rows.withColumn("i", F.when(F.col("looks"), F.col("_mine")).otherwise(F.col("_theirs")))
+    rows = rows.withColumn("j", F.when(F.col("looks"), F.col("_theirs")).otherwise(F.col("_mine")))
+    rows = rows.select("key", "i", "j", "looks", "id", "component").join(sets.select("id", "n", "sketch"), "id")
+    dealt = rows.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j")
+
+    def run(batches):
+        for table in groups(batches, ["key", "i", "j"]):
+            key, i, j, looks, ids, component, n = (np.asarray(table.column(c)) for c in ("key", "i", "j", "looks", "id", "component", "n"))
+            packed = table.column("sketch").to_pylist()
+            starts = np.flatnonzero(np.r_[True, (key[1:] != key[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])])
+            found: set[tuple[int, int]] = set()
+            for first, last in zip(starts, [*starts[1:], len(key)], strict=True):
+                at = np.arange(first, last)
+                lookers, targets = at[looks[at]], at[~looks[at]]
+                for wide in {len(packed[x]) for x in lookers}:
+                    some = np.array([x for x in lookers if len(packed[x]) == wide])
+                    for other in {len(packed[x]) for x in targets}:
+                        there = np.array([x for x in targets if len(packed[x]) == other])
+                        width = min(wide, other)
+                        a = fold(np.frombuffer(b"".join(packed[x] for x in some), np.uint8).reshape(len(some), -1), width)
+                        b = fold(np.frombuffer(b"".join(packed[x] for x in there), np.uint8).reshape(len(there), -1), width)
+                        words = (lambda x: np.ascontiguousarray(x).view(np.uint64))
+                        a, b = words(a), words(b)
+                        for k, row in enumerate(some):
+                            # the larger set of a pair is the one whose look is sure to find the other
+                            near = (component[there] != component[row]) & ((n[there] < n[row]) | ((n[there] == n[row]) & (ids[there] < ids[row])))
+                            total = n[there] + n[row]
+                            near &= np.minimum(n[there], n[row]) * 100 >= np.maximum(n[there], n[row]) * THRESHOLD
+                            if near.any():
+                                hit = there[near]
+                                apart = np.bitwise_count(b[near] ^ a[k]).sum(1, dtype=np.int64)
+                                hit = hit[apart <= total[near] * (100 - THRESHOLD) // (100 + THRESHOLD)]
+                                found.update((min(ids[row], ids[x]), max(ids[row], ids[x])) for x in hit)
+            if found:
+                pairs = sorted(found)
+                yield pa.RecordBatch.from_arrays([pa.array([int(p[k]) for p in pairs], pa.int64()) for k in (0, 1)], names=["a", "b"])
+
+    return dealt.mapInArrow(run, "a long, b long").distinct()
 
 
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """The ``pairs`` (a, b) that link. Each b's set is read once for the a's of one of its parts."""
-    pairs = pairs.withColumn("_part", F.pmod(F.xxhash64("a"), F.lit(16)).cast("int"))
+    pairs = cut(pairs).withColumn("_part", F.pmod(F.xxhash64("a"), F.lit(16)).cast("int"))
+    sets = sets.select("id", "shingles")
     mine = pairs.join(sets.withColumnRenamed("id", "a"), "a").select("b", "_part", F.lit(1).alias("_turn"), "a", "shingles")
     theirs = pairs.select("b", "_part").distinct().join(sets.withColumnRenamed("id", "b"), "b")
     theirs = theirs.select("b", "_part", F.lit(0).alias("_turn"), F.col("b").alias("a"), "shingles")
@@ -190,7 +294,7 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
     def run(batches):
         b, there = None, []
-        for batch in batches:
+        for batch in (whole.slice(i, CHUNK // 4) for whole in batches for i in range(0, whole.num_rows, CHUNK // 4)):
             links = []
             for rb, part, turn, a, packed in zip(*[c.to_pylist() for c in batch.columns], strict=True):
                 s = np.frombuffer(packed, U)
@@ -219,14 +323,13 @@ def similarity_join(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
     # who is surely no copy needs no join, so only possible copies are shuffled with their texts
     texts = keep_listed(texts, "id", copies, listed=False)
 
-    rows = signature_rows(texts).repartition("key")
-    same = Window.partitionBy("key")
+    shared = written(shared_only(signature_rows(texts)), "signatures")
     target = F.col("tag").bitwiseAND(TARGET)
-    rows = rows.withColumn("_n", F.count(F.lit(1)).over(same)).withColumn("_targets", F.sum(F.when(F.col("tag") >= 0, target).otherwise(0)).over(same))
-    shared = written(rows.where("tag < 0 or (_n > 1 and _targets > 0)").drop("_n"), "signatures")
     sizes = shared.where("tag < 0").groupBy("id").agg(F.max(((-1 - F.col("tag")) / 2).cast("long")).alias("n_shingles"), F.max((-1 - F.col("tag")) % 2).alias("short"))
 
     signed = shared.where("tag >= 0")
+    targets = signed.groupBy("key").agg(F.sum(target).alias("_targets")).where("_targets > 0")
+    signed = signed.join(targets, "key")
     members = signed.where(target == TARGET).select("key", F.col("id").alias("member")).distinct()
     looks = signed.where(F.col("tag").bitwiseAND(LOOKS) > 0).withColumn("_others", F.col("_targets") - target).where("_others > 0")
     slack, side = F.shiftright("tag", TAG_BITS), F.col("tag").bitwiseAND(BELOW)
@@ -238,7 +341,7 @@ def similarity_join(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
     looks = written(looks.where(~plain | (F.col("_i") <= F.col("_busy") - slack)).select("key", "id").distinct(), "looks")
     members = written(members.join(looks.select("key").distinct(), "key", "left_semi"), "members")
 
-    ends = members.groupBy("key").agg(F.min("member").alias("_least"), F.max("member").alias("_most"))
+    ends = members.groupBy("key").agg(F.min("member").alias("_least"))
     met = looks.join(ends, "key")
     named = met.groupBy("id", "_least").agg(F.count(F.lit(1)).alias("_votes")).where("id != _least")
     first = named.groupBy("id").agg(F.max_by("_least", F.struct("_votes", -F.col("_least"))).alias("b")).select(F.col("id").alias("a"), "b")
@@ -255,20 +358,20 @@ def similarity_join(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
 
     links = cut(verified(apart(first, None), sets))
     reach = cut(components(links))
-    last = met.groupBy("id", "_most").agg(F.count(F.lit(1)).alias("_votes")).groupBy("id").agg(F.max_by("_most", F.struct("_votes", "_most")).alias("b"))
-    links = cut(links.unionByName(verified(apart(last.select(F.col("id").alias("a"), "b"), reach), sets)))
-    reach = cut(components(links))
 
     # signatures whose documents are not all in one component: every pair across components is checked
     label = lambda rows, x: rows.join(reach.select(F.col("id").alias(x), F.col("component").alias("_c")), x, "left").withColumn("_c", F.coalesce("_c", x))
     inside = label(members, "member").groupBy("key", "_c").agg(F.count(F.lit(1)).alias("_n")).groupBy("key").agg(F.min("_c").alias("_c0"), F.max("_c").alias("_c1"))
-    open_looks = label(looks, "id").join(inside, "key").where("_c0 != _c1 or _c != _c0").select("key", "id", "_c")
-    across = open_looks.join(label(members, "member").withColumnRenamed("_c", "_d"), "key").where("_c != _d").select(F.col("id").alias("a"), F.col("member").alias("b"))
+    open_looks = label(looks, "id").join(inside, "key").where("_c0 != _c1 or _c != _c0").select("key", "id", F.lit(True).alias("looks"), F.col("_c").alias("component"))
+    open_targets = label(members, "member").join(open_looks.select("key").distinct(), "key", "left_semi")
+    both = open_looks.unionByName(open_targets.select("key", F.col("member").alias("id"), F.lit(False).alias("looks"), F.col("_c").alias("component")))
+    across = possible_pairs(both, sets)
     if not sizes.where("short = 1").isEmpty():
-        few = sizes.where("short = 1").select(F.col("id").alias("a"), F.col("n_shingles").alias("_na"))
-        all_ids = sizes.where("n_shingles > 0").select(F.col("id").alias("b"), F.col("n_shingles").alias("_nb"))
+        level = F.floor(F.log2("n_shingles")).cast("int")
+        few = sizes.where("short = 1").select(F.col("id").alias("a"), F.col("n_shingles").alias("_na"), F.explode(F.array(level - 1, level, level + 1)).alias("_level"))
+        all_ids = sizes.where("n_shingles > 0").select(F.col("id").alias("b"), F.col("n_shingles").alias("_nb"), level.alias("_level"))
         near = (F.col("_nb") * 100 >= F.col("_na") * THRESHOLD) & (F.col("_na") * 100 >= F.col("_nb") * THRESHOLD)
-        more = few.join(all_ids, near).select("a", "b")
+        more = few.join(all_ids, "_level").where(near).select("a", "b")
         sets = set_rows(texts)
         across = across.unionByName(more)
     links = cut(links.unionByName(verified(apart(across, reach), sets)))
