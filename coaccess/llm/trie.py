@@ -17,7 +17,7 @@ import regex
 PRE_TOKENS = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 
 #: Distinct words whose result is remembered between chunks, and the longest such word.
-REMEMBERED, LONGEST_REMEMBERED = 600_000, 64
+REMEMBERED, LONGEST_REMEMBERED = 250_000, 64
 
 
 def byte_alphabet() -> dict[str, int]:
@@ -122,7 +122,7 @@ class MergeTrie:
                         key = last[start - 1] << 32 | token
                         fits = borders.get(key)
                         if fits is None:
-                            if len(borders) > 1_000_000:
+                            if len(borders) > 250_000:
                                 borders.clear()
                             fits = borders[key] = holds(last[start - 1], token)
                         if fits:
