@@ -47,6 +47,19 @@ def test_equals_brute_force_with_dense_group_and_odd_vectors(spark):
     assert got == brute(listed) and recall[-1] == 1.0
 
 
+def test_tight_groups_inside_a_group_are_joined_beyond_full_lists(spark):
+    rng = np.random.default_rng(5)
+    base, off = rng.standard_normal(16), np.linalg.qr(rng.standard_normal((16, 3)))[0].T
+    rows = list(rng.standard_normal((700, 16)))
+    # three groups of 60 distinct vectors, within a hair of each other, whose centres are linked
+    rows += [base + 0.13 * np.linalg.norm(base) * o + 0.002 * rng.standard_normal(16) for o in off for _ in range(60)]
+    listed = [(i, [float(np.float32(x)) for x in v]) for i, v in enumerate(rows)]
+    want = brute(listed)
+    assert want[700][0] == 179
+    got, recall = collect(spark, listed, queries=2)
+    assert got == want and recall[-1] == 1.0
+
+
 def test_empty_table(spark):
     assert collect(spark, [])[0] == {}
 
