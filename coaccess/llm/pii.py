@@ -3,8 +3,8 @@
 Base detectors run on the text as it is. Then transducers rewrite the text: look-alike letters and digits
 to ASCII, spelled digits to figures, "at"/"dot" disguises to ``@`` and ``.``. Every rewritten character
 keeps the source span that it stands for, the same detectors run on the rewritten text, and what they find
-is mapped back to source characters. Spans that overlap a base span of their kind, or that no rewriting
-touched, add nothing.
+is mapped back to source characters. Spans that lie inside a base span of their kind, or that no rewriting
+touched, add nothing; a span that reaches further than the base span it overlaps is listed beside it.
 
 Offsets are code points, ends exclusive. Defined results: a null or empty text has no spans; repeated rows
 get equal results; an empty table gives an empty table; other columns pass through and columns named like an
@@ -204,7 +204,7 @@ def disguised_spans(text: str, base: dict[str, list[tuple[int, int]]]) -> dict[s
         found, taken = [], base[kind]
         for a, b in spans:
             s, e = r.start[a], r.end[b - 1]
-            if text[s:e] != r.text[a:b] and not any(s < y and x < e for x, y in taken) and not any(s < y and x < e for x, y in found):
+            if text[s:e] != r.text[a:b] and not any(x <= s and e <= y for x, y in taken) and not any(x <= s and e <= y for x, y in found):
                 found.append((s, e))
         out[kind] = found
     return out
@@ -258,12 +258,13 @@ def redact(df: DataFrame, text: str = "text", mask: str = "<{}>") -> DataFrame:
             if t is None:
                 return None
             base, more = find(t)
-            spans = sorted((a, b, k) for k in KINDS for a, b in base[k] + more[k])
-            out, at = [], 0
+            spans = sorted(((a, b, k) for k in KINDS for a, b in base[k] + more[k]), key=lambda x: (x[0], -x[1]))
+            out, at, last = [], 0, None
             for a, b, k in spans:
                 if b > at:
-                    out += [t[at : max(a, at)], mask.format(k)]
-                    at = b
+                    # what runs on from the span before, of the same kind, is the same mask
+                    out += [t[at : max(a, at)], mask.format(k)] if a >= at or k != last else []
+                    at, last = b, k
             return "".join(out) + t[at:]
 
         return lambda texts: [pa.array([clean(t) for t in texts.to_pylist()], pa.string())]

@@ -69,3 +69,17 @@ def test_table_with_nulls_long_texts_and_clashing_columns(spark):
     assert got[4][6] == "email:25:31,phone:5:22"
     assert pii.detect(df.limit(0)).count() == 0
     assert [r[0] for r in pii.redact(df).where("doc_id = 4").select("redacted").collect()] == ["ring <phone> 🙂 <email>"]
+
+
+@pytest.mark.parametrize(
+    "text, kind, source, redacted",
+    [
+        ("mail jаne@example.com please", "email", "jаne@example.com", "mail <email> please"),
+        ("mail jane@exаmple.com please", "email", "jane@exаmple.com", "mail <email> please"),
+        ("ring +1 743 555 382４ now", "phone", "+1 743 555 382４", "ring <phone> now"),
+    ],
+)
+def test_disguise_in_a_part_that_a_base_span_leaves_out(spark, text, kind, source, redacted):
+    base, more = pii.find(text)
+    assert [text[a:b] for a, b in more[kind]] == [source] and base == pii.base_spans(text)
+    assert pii.redact(spark.createDataFrame([(text,)], "text string")).first()["redacted"] == redacted
