@@ -106,7 +106,8 @@ SPELLED_RUN = re.compile(
     r"(?<!\w)(?:plus[\s-]+)?(?:(?:%s|point|dot|punkt|punto|dash|[0-9])(?:[\s,-]+|(?=[0-9])|(?!\w))){7,}" % "|".join(sorted(SPELLED, key=len, reverse=True)), re.I
 )
 RUN_WORD = re.compile(r"\w+", re.I)
-BRACKETED = re.compile(r"\s*[\[({<]\s*(?:(?P<at>%s|@)|(?P<dot>%s|\.))\s*[\])}>]\s*" % (AT_WORDS, DOT_WORDS), re.I)
+#: White space is taken from its first character on, so that long runs of it are read once.
+BRACKETED = re.compile(r"(?:(?<!\s)\s+)?[\[({<]\s*(?:(?P<at>%s|@)|(?P<dot>%s|\.))\s*[\])}>]\s*" % (AT_WORDS, DOT_WORDS), re.I)
 BARE = re.compile(
     r"(?<![\w.%%+-])[A-Za-z0-9][A-Za-z0-9._%%+-]*(?P<at>\s+(?:%s)\s+)[A-Za-z0-9-]+(?:(?:\s+(?:%s)\s+|\.)[A-Za-z0-9-]+)*?(?:\s+(?:%s)\s+)(?:%s)(?!\w)"
     % (AT_WORDS, DOT_WORDS, DOT_WORDS, ENDINGS), re.I,
@@ -115,8 +116,6 @@ BARE_SEPARATOR = re.compile(r"\s+(?:(?P<at>%s)|(?P<dot>%s))\s+" % (AT_WORDS, DOT
 SPACED_AT = re.compile(r"(?<=[A-Za-z0-9]) ?@ (?=[A-Za-z0-9-]+(?: ?\. ?[A-Za-z0-9-]+)*\.[A-Za-z]{2,})|(?<=[A-Za-z0-9]) @(?=[A-Za-z0-9-]+\.)")
 ODD = re.compile("[" + "".join(map(re.escape, LOOK_ALIKES)) + "٠-٩۰-۹०-९！-～\U0001d400-\U0001d7ff​-‍⁠﻿­]")
 INVISIBLE = frozenset("​‌‍⁠﻿­")
-HAS_BRACKET = re.compile(r"[\[({<]\s*(?:at|dot|punkt|punto|arroba|arobase|klammeraffe|@|\.)\s*[\])}>]", re.I)
-TEN_STEMS = re.compile(r"(?:zer|null|cero|one|ein|un|two|zwei|deu|dos|three|drei|tr|four|vier|qua|cua|five|fünf|cin|six|sech|seis|seven|sieb|sept|siete|eight|acht|huit|och|nine|neu|nuev|oh)\w*[\s,-]+")
 
 
 class Rewritten:
@@ -159,7 +158,11 @@ def undo_spelled_digits(r: Rewritten) -> None:
     edits = []
     for run in SPELLED_RUN.finditer(r.text):
         words = list(RUN_WORD.finditer(r.text, run.start(), run.end()))
-        if sum(w[0].lower() in SPELLED for w in words) < 4:
+        said = [w[0].lower() for w in words]
+        spelled, dots = sum(w in SPELLED for w in said), sum(w in ("point", "dot", "punkt", "punto") for w in said)
+        figures = sum(w.isdigit() for w in said)
+        # four spelled digits, or the spelled dots of an address, or a spelled plus
+        if spelled < 4 and not (dots >= 3 and spelled + figures >= 4) and not (said[0] == "plus" and spelled):
             continue
         for i, w in enumerate(words):
             low = w[0].lower()
@@ -186,15 +189,10 @@ def undo_separators(r: Rewritten) -> None:
 
 def disguised_spans(text: str, base: dict[str, list[tuple[int, int]]]) -> dict[str, list[tuple[int, int]]]:
     """Spans that show only after rewriting, in source offsets."""
-    low = text.lower()
-    odd = not text.isascii() and ODD.search(text) is not None
-    # a cheap look first: without seven words in a row that begin like digits there is no spelled number
-    spelled = any(s in low for s in ("zero", "seven", "three", "eight", "five", "nine", "four", "sieben", "drei", "vier", "trois", "quatre", "tres", "cuatro", "cinq", "cinco", "zwei", "deux", "dos")) and _digit_words_in_a_row(low)
-    split = HAS_BRACKET.search(text) is not None or (any(f" {d} " in low for d in DOT_WORDS.split("|")) and any(f" {a} " in low or "@" in low for a in AT_WORDS.split("|"))) or " @" in text or "@ " in text
-    if not (odd or spelled or split):
-        return {k: [] for k in KINDS}
+    # every transducer runs on every text: none of its patterns may depend on what else the text holds
     r = Rewritten(text)
-    undo_look_alikes(r)
+    if not text.isascii():
+        undo_look_alikes(r)
     undo_spelled_digits(r)
     undo_separators(r)
     if r.text == text:
@@ -210,16 +208,6 @@ def disguised_spans(text: str, base: dict[str, list[tuple[int, int]]]) -> dict[s
     return out
 
 
-def _digit_words_in_a_row(low: str) -> bool:
-    run, at = 0, -1
-    for m in TEN_STEMS.finditer(low):
-        run = run + 1 if m.start() == at else 1
-        at = m.end()
-        if run >= 4:
-            return True
-    return False
-
-
 def find(text: str | None) -> tuple[dict, dict]:
     """Base spans and disguised spans by kind."""
     text = text or ""

@@ -83,3 +83,30 @@ def test_disguise_in_a_part_that_a_base_span_leaves_out(spark, text, kind, sourc
     base, more = pii.find(text)
     assert [text[a:b] for a, b in more[kind]] == [source] and base == pii.base_spans(text)
     assert pii.redact(spark.createDataFrame([(text,)], "text string")).first()["redacted"] == redacted
+
+
+@pytest.mark.parametrize(
+    "text, kind, source",
+    [
+        ("host one nine two dot one six eight dot one dot one is up", "ip", "one nine two dot one six eight dot one dot one"),
+        ("host 10 dot 20 dot 30 dot 40 is up", "ip", "10 dot 20 dot 30 dot 40"),
+        ("ring plus one 5 five 5 two 3 four 5 six 7 eight now", "phone", "plus one 5 five 5 two 3 four 5 six 7 eight"),
+        ("ring plus one two oh six one two oh six one two now", "phone", "plus one two oh six one two oh six one two"),
+        ("write to jane at\nexample dot\ncom now", "email", "jane at\nexample dot\ncom"),
+        ("write to jane  at  example\tdot\tcom now", "email", "jane  at  example\tdot\tcom"),
+    ],
+)
+def test_disguises_need_no_other_words_around(text, kind, source):
+    _, more = pii.find(text)
+    assert [text[a:b] for a, b in more[kind]] == [source]
+    _, beside = pii.find(text + " | home @ last, see you at the dot (at) noon, é")
+    assert [(a, b) for a, b in beside[kind]] == more[kind]
+
+
+def test_scans_stay_linear():
+    import time
+
+    for piece in (" ", "one ", "a at ", "a dot ", "@ ", "(at", "( ", "1", "one\n", "x@a dot ", ". ", "dot "):
+        began = time.time()
+        pii.find("a (at) b" + piece * 60_000)
+        assert time.time() - began < 5, piece
