@@ -108,10 +108,13 @@ def fit_gd(cells, labels, task: str, steps: int, alpha: float, model=None, start
     return model
 
 
-def fit_averaging(cells, labels, task: str, workers: int, epochs: int, alpha: float, seed: int = 42, start: float = 0.0) -> DataFrame:
-    """Independent local models, averaged after each epoch; one full local gradient step is an epoch."""
-    model = empty_model(cells)
-    for epoch in range(epochs):
+def fit_averaging(cells, labels, task: str, workers: int, epochs: int, alpha: float, seed: int = 42, start: float = 0.0, model=None, first_epoch: int = 0) -> DataFrame:
+    """Independent local models, averaged after each epoch; one full local gradient step is an epoch.
+
+    A run goes on from ``model``, whose epochs before ``first_epoch`` are done.
+    """
+    model = empty_model(cells) if model is None else model
+    for epoch in range(first_epoch, first_epoch + epochs):
         plan = schedule(labels, 1, workers, seed, epoch)
         rows = labels.join(plan.select("ex_id", "worker"), "ex_id")
         local = gradient(cells, rows, model, task, start, ["worker"])
@@ -190,7 +193,7 @@ class CoAccessTrainer:
             if self.method == "gd":
                 model = fit_gd(cells, labels, self.task, 1, self.step(epoch), model, self.start)
             elif self.method == "averaging":
-                model = fit_averaging(cells, labels, self.task, self.workers, 1, self.step(epoch), self.seed, self.start) if epoch == 0 else model
+                model = fit_averaging(cells, labels, self.task, self.workers, 1, self.step(epoch), self.seed, self.start, model, epoch)
             else:
                 plan = cut(schedule(labels, self.batch_size, self.workers, self.seed, epoch))
                 last = plan.agg(F.max("wave")).first()[0]

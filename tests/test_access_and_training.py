@@ -101,6 +101,16 @@ def test_methods_agree_and_count_differently(spark):
         train.CoAccessTrainer().fit(labels, labels)
 
 
+def test_averaging_trains_in_every_epoch(spark):
+    cells, labels, *_ = frames(spark)
+    run = lambda epochs: train.CoAccessTrainer(task="lr", method="averaging", workers=3, epochs=epochs, step=step_size("constant", 1 / 8)).fit(cells, labels)
+    one, three = run(1), run(3)
+    assert not close(weights(one.model), weights(three.model))
+    assert close(weights(three.model), weights(train.fit_averaging(cells, labels, "lr", 3, 3, 1 / 8)))
+    losses = [r["loss"] for r in three.metrics.orderBy("epoch").collect()]
+    assert losses == sorted(losses, reverse=True) and len(set(losses)) == 3
+
+
 def test_lockfree_simulation_without_staleness_is_serial():
     rows = [(float(y), [(i - 1, float(v)) for i, v in f.items()]) for _, _, f, y in EXAMPLES]
     a, calls = train.lockfree_simulation(rows, 6, "svm", 1 / 8, 2, workers=4, staleness=0)
