@@ -34,6 +34,17 @@ def multi_get(store: DataFrame, keys: DataFrame) -> DataFrame:
     return store.join(keys.select("key").distinct(), "key", "left_semi")
 
 
+def add_to_store(store: DataFrame, delta: DataFrame, start: float = 0.0) -> DataFrame:
+    """``store`` with ``delta`` (key, idx, w) added inside the rows of its keys; new members begin at ``start``."""
+    none = F.expr("cast(array() as array<struct<idx:bigint,w:double>>)")
+    added = delta.groupBy("key").agg(F.collect_list(F.struct("idx", "w")).alias("_d"))
+    rows = store.join(added, "key", "full").select("key", F.coalesce("members", none).alias("_m"), F.coalesce("_d", none).alias("_d"))
+    rows = rows.withColumn("_old", F.map_from_entries("_m")).withColumn("_new", F.map_from_entries("_d"))
+    kept = F.transform("_m", lambda m: F.struct(m["idx"].alias("idx"), (m["w"] + F.coalesce(F.element_at(F.col("_new"), m["idx"]), F.lit(0.0))).alias("w")))
+    fresh = F.transform(F.filter("_d", lambda d: ~F.map_contains_key(F.col("_old"), d["idx"])), lambda d: F.struct(d["idx"].alias("idx"), (F.lit(start) + d["w"]).alias("w")))
+    return rows.select("key", F.sort_array(F.concat(kept, fresh)).alias("members"))
+
+
 def model_bytes(store: DataFrame, bytes_per_entry: int = 12) -> DataFrame:
     return store.agg(F.count(F.lit(1)).alias("keys"), F.sum(F.size("members")).alias("entries"), (F.sum(F.size("members")) * bytes_per_entry).alias("bytes"))
 

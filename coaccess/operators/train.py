@@ -15,8 +15,9 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from coaccess.functions.losses import coefficient, loss, step_size
-from coaccess.operators.access import request_ladder, schedule, uses
+from coaccess.operators.access import key_directory, map_examples, request_ladder, schedule, uses
 from coaccess.operators.partition import build_index_map, keyed
+from coaccess.operators.store import add_to_store, from_store, multi_get, to_composite_store
 from coaccess.schemas import CELLS, LABELS, METRICS, check
 from coaccess.session import cut
 
@@ -82,6 +83,34 @@ def wave_step(cells, labels, plan, model, task, alpha, wave, start=0.0, l2=0.0,
     return apply_delta(model, g.select("idx", (-alpha * F.col("g")).alias("w")), start)
 
 
+def co_access_wave(directory, labels, plan, store, task, alpha, wave, start=0.0, l2=0.0, reduce="sum", share=True) -> DataFrame:
+    """Composite store after one wave, from the key directory of the epoch.
+
+    Every key of the wave is read once for all batches (``share``) or once for each batch that asks for it; each key adds
+    its partial dot-product to the examples of its postings, complete examples give coefficients, and these go back
+    through the same postings to one delta for each key. Only what a key holds is ever joined with it.
+    """
+    asked = directory.where(F.col("wave") == wave)
+    payload = multi_get(store, asked)
+    mapped = asked.select("batch", "key", F.explode("postings").alias("p")).select("batch", "key", "p.ex_id", "p.entries")
+    if share:
+        partials = partial_dots(mapped, payload, start)
+    else:
+        own = asked.select("batch", "key").join(store, "key", "left").select(F.struct("batch", "key").alias("key"), "members")
+        partials = partial_dots(mapped.withColumn("key", F.struct("batch", "key")), own, start)
+    done = running_dots(partials, mapped).where("seen = need").select("ex_id", "dot")
+    c = done.join(labels, "ex_id").withColumn("c", coefficient(task, F.col("dot"), F.col("label"))).where("c != 0").select("ex_id", "c")
+    by = ["batch"] if reduce == "mean" else []
+    back = mapped.join(c, "ex_id").select("batch", "key", "c", F.explode("entries").alias("e"))
+    g = back.groupBy(*by, "key", F.col("e.idx").alias("idx")).agg(F.sum(F.col("c") * F.col("e.val")).alias("g"))
+    if reduce == "mean":
+        n = labels.join(plan.where(F.col("wave") == wave), "ex_id").groupBy("batch").agg(F.count(F.lit(1)).alias("_n"))
+        g = g.join(n, "batch").groupBy("key", "idx").agg(F.sum(F.col("g") / F.col("_n")).alias("g"))
+    if l2:
+        g = g.join(from_store(payload), "idx", "left").select("key", "idx", (F.col("g") + l2 * F.coalesce("w", F.lit(start))).alias("g"))
+    return add_to_store(store, g.select("key", "idx", (-alpha * F.col("g")).alias("w")), start)
+
+
 def stale_wave_step(cells, labels, plan, model, task, alpha, wave, index_map=None, start=0.0, finish=None) -> DataFrame:
     """One wave without the read before the write: of a key's writers the last to finish wins with its whole payload.
 
@@ -138,7 +167,7 @@ class CoAccessTrainer:
 
     ``method``: 'co_access' (composite keys, shared access), 'per_index' (baseline: one get for each non-zero, buffered
     updates), 'gd', 'averaging', 'in_memory'. 'co_access', 'per_index' and 'in_memory' give the same numbers under the
-    same configuration and differ in what they fetch.
+    same configuration and differ in what they fetch: 'co_access' trains on a composite store through the key directory.
     """
 
     task: str = "svm"
@@ -197,12 +226,19 @@ class CoAccessTrainer:
             else:
                 plan = cut(schedule(labels, self.batch_size, self.workers, self.seed, epoch))
                 last = plan.agg(F.max("wave")).first()[0]
+                composite = self.method == "co_access" and self.refresh
+                if composite:
+                    directory = cut(key_directory(map_examples(cells.where("val != 0"), index_map), plan))
+                    stored = to_composite_store(model, index_map)
                 for wave in range(0 if last is None else last + 1):
-                    if self.refresh:
+                    if composite:
+                        stored = cut(co_access_wave(directory, labels, plan, stored, self.task, self.step(wave_number), wave, self.start, self.l2, self.reduce, self.share))
+                    elif self.refresh:
                         model = cut(step_fn(cells, labels, plan, model, self.task, self.step(wave_number), wave, self.start, self.l2, self.reduce))
                     else:
                         model = cut(stale_wave_step(cells, labels, plan, model, self.task, self.step(wave_number), wave, index_map, self.start))
                     wave_number += 1
+                model = from_store(stored) if composite else model
             secs = time.time() - began
             if self.method not in ("gd", "averaging"):
                 counts = self.count_requests(cells, plan, index_map)

@@ -101,6 +101,22 @@ def test_methods_agree_and_count_differently(spark):
         train.CoAccessTrainer().fit(labels, labels)
 
 
+def test_co_access_trains_on_the_composite_store(spark, monkeypatch):
+    cells, labels, model, plan = frames(spark)
+    kept = map_of(spark, GROUPS)
+    directory = access.key_directory(access.map_examples(cells, kept), plan)
+    held = store.to_composite_store(model, kept)
+    want = {o: weights(train.wave_step(cells, labels, plan, model, "lr", 1 / 8, 0, 0.5, *o)) for o in ((0.0, "sum"), (0.25, "mean"))}
+    for (l2, reduce), expected in want.items():
+        for share in (True, False):
+            got = train.co_access_wave(directory, labels, plan, held, "lr", 1 / 8, 0, 0.5, l2, reduce, share)
+            assert close(weights(store.from_store(got)), expected) and got.count() == held.count()
+    reads, real = [], store.multi_get
+    monkeypatch.setattr(train, "multi_get", lambda s, keys: reads.append(keys.select("key").distinct().count()) or real(s, keys))
+    fitted = train.CoAccessTrainer(method="co_access", workers=2, batch_size=2, epochs=1).fit(cells, labels, kept)
+    assert len(reads) == 3 and sum(reads) == fitted.requests["gets"]
+
+
 def test_averaging_trains_in_every_epoch(spark):
     cells, labels, *_ = frames(spark)
     run = lambda epochs: train.CoAccessTrainer(task="lr", method="averaging", workers=3, epochs=epochs, step=step_size("constant", 1 / 8)).fit(cells, labels)
