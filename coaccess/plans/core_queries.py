@@ -248,6 +248,15 @@ def components(spark, sf):
     return graph.components(rows.select(side("o", "l_orderkey").alias("a"), side("p", "l_partkey").alias("b")))
 
 
+@query("components_lineitem")
+def components_lineitem(spark, sf):
+    """Components of the graph between all orders and parts; the SQL of ``components`` takes a part of it."""
+    from coaccess.functions.hashing import token_index
+
+    side = lambda p, c: token_index(F.concat(F.lit(p), F.col(c).cast("string")))
+    return graph.components(load(spark, sf, "lineitem").select(side("o", "l_orderkey").alias("a"), side("p", "l_partkey").alias("b")))
+
+
 @query("co_occurrence_strength", _NODES + f"""a AS MATERIALIZED ({_AFF}) SELECT round(avg(a.n / least(x.n, y.n)::DOUBLE), 6) AS strength, count(*) AS pairs
  FROM a JOIN a AS x ON x.p_i = a.p_i AND x.p_j = a.p_i JOIN a AS y ON y.p_i = a.p_j AND y.p_j = a.p_j WHERE a.p_i < a.p_j""")
 def co_occurrence_strength(spark, sf):
@@ -479,6 +488,28 @@ for _task in ("svm", "lr"):
 query("wave_svm_2waves_in_memory", _waves_sql("svm"))(lambda spark, sf: _two_waves(spark, sf, "svm", train.in_memory_wave))
 
 
+def one_epoch(cells, labels, batch_size, workers, task, step=train.wave_step) -> DataFrame:
+    """Model after every wave of an epoch, so after every example; the queries of two waves see the first ones."""
+    cells, labels = cut(cells), cut(labels)
+    plan, model = cut(schedule(labels, batch_size, workers)), train.empty_model(cells)
+    last = plan.agg(F.max("wave")).first()[0]
+    for wave in range(0 if last is None else last + 1):
+        model = cut(step(cells, labels, plan, model, task, ALPHA, wave))
+    return model.select("idx", R6(F.col("w")).alias("w"))
+
+
+query("wave_svm_epoch")(lambda spark, sf: one_epoch(*WORKLOADS["text"](spark, sf), 64, 4, "svm"))
+query("wave_lr_epoch")(lambda spark, sf: one_epoch(*WORKLOADS["text"](spark, sf), 64, 4, "lr"))
+query("wave_svm_epoch_in_memory")(lambda spark, sf: one_epoch(*WORKLOADS["text"](spark, sf), 64, 4, "svm", train.in_memory_wave))
+
+
+@query("stale_overwrite_epoch")
+def stale_overwrite_epoch(spark, sf):
+    """The ablation over every wave of an epoch."""
+    pages = page_map(spark)
+    return one_epoch(*WORKLOADS["basket"](spark, sf), 1024, 4, "svm", lambda *wave: train.stale_wave_step(*wave, pages))
+
+
 def _stale_sql(i: int) -> str:
     return f"""d{i} AS MATERIALIZED (SELECT ex_id, sum(val * coalesce(w, 0.0)) AS dot FROM cells LEFT JOIN v{i - 1} USING (idx) WHERE ex_id IN (SELECT ex_id FROM plan WHERE wave = {i - 1}) GROUP BY ex_id),
  c{i} AS MATERIALIZED (SELECT ex_id, worker, {duck_coefficient('svm')} AS c FROM d{i} JOIN labels USING (ex_id) JOIN plan USING (ex_id)),

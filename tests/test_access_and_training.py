@@ -117,6 +117,54 @@ def test_co_access_trains_on_the_composite_store(spark, monkeypatch):
     assert len(reads) == 3 and sum(reads) == fitted.requests["gets"]
 
 
+def by_hand(plan, task, alpha, key_of=None):
+    """Waves over the worked example with dictionaries; with ``key_of`` the last worker of a key wins."""
+    model, data = {}, {e: (f, y) for e, _, f, y in EXAMPLES}
+    for wave in sorted({r["wave"] for r in plan}):
+        deltas = {}
+        for r in (r for r in plan if r["wave"] == wave):
+            feats, y = data[r["ex_id"]]
+            d = sum(v * model.get(i, 0.0) for i, v in feats.items())
+            c = (-y if y * d < 1 else 0.0) if task == "svm" else -y / (1 + np.exp(y * d))
+            for i, v in feats.items():
+                if c:
+                    deltas.setdefault(r["worker"], {}).setdefault(i, 0.0)
+                    deltas[r["worker"]][i] -= alpha * c * v
+        last = {}
+        for w in sorted(deltas):
+            last.update({key_of(i): w for i in deltas[w]} if key_of else {})
+        for w, d in deltas.items():
+            for i, x in d.items():
+                if not key_of or last[key_of(i)] == w:
+                    model[i] = model.get(i, 0.0) + x
+    return model
+
+
+def test_epoch_queries_use_every_example(spark):
+    from coaccess.plans import core_queries as q
+
+    cells, labels, *_ = frames(spark)
+    plan = access.schedule(labels, 1, 2).collect()
+    assert len({r["wave"] for r in plan}) == 6
+    near = lambda a, b: a.keys() == b.keys() and all(abs(a[k] - b[k]) < 2e-6 for k in a)
+    for task in ("svm", "lr"):
+        assert near(weights(q.one_epoch(cells, labels, 1, 2, task)), by_hand(plan, task, q.ALPHA))
+    assert near(weights(q.one_epoch(cells, labels, 1, 2, "svm", train.in_memory_wave)), by_hand(plan, "svm", q.ALPHA))
+    pages = {1: 1, 5: 1, 2: 2, 3: 2}
+    stale = q.one_epoch(cells, labels, 1, 2, "svm", lambda *wave: train.stale_wave_step(*wave, map_of(spark, GROUPS)))
+    assert near(weights(stale), by_hand(plan, "svm", q.ALPHA, lambda i: pages.get(i, i)))
+    assert {"wave_svm_epoch", "wave_lr_epoch", "wave_svm_epoch_in_memory", "stale_overwrite_epoch"} <= q.QUERIES.keys()
+
+
+def test_components_of_the_whole_lineitem_graph(spark, tmp_path):
+    from coaccess.plans import core_queries as q
+
+    rows = [(1, 10, "N", 0.0), (1, 11, "R", 0.1), (2, 11, "A", 0.05), (3, 12, "N", 0.0), (4, 13, "R", 0.1)]
+    spark.createDataFrame(rows, "l_orderkey long, l_partkey long, l_returnflag string, l_discount double").write.parquet(f"{tmp_path}/lineitem.parquet")
+    sizes = [r["n"] for r in q.components_lineitem(spark, str(tmp_path)).groupBy("component").agg({"id": "count"}).toDF("component", "n").collect()]
+    assert sorted(sizes) == [2, 2, 4]
+
+
 def test_averaging_trains_in_every_epoch(spark):
     cells, labels, *_ = frames(spark)
     run = lambda epochs: train.CoAccessTrainer(task="lr", method="averaging", workers=3, epochs=epochs, step=step_size("constant", 1 / 8)).fit(cells, labels)
