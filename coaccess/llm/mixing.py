@@ -98,6 +98,10 @@ class Mixture:
     reached: np.ndarray
     history: list[np.ndarray]
 
+    def totals(self) -> list[Column]:
+        """``target_<domain>`` and ``reached_<domain>``: a fit that ends short of its targets shows."""
+        return [F.lit(float(x)).alias(f"{what}_{n}") for what, values in (("target", self.target), ("reached", self.reached)) for n, x in zip(self.names, values, strict=True)]
+
     def rate(self) -> Column:
         r = F.lit(1.0)
         for g in self.history:
@@ -105,7 +109,7 @@ class Mixture:
         return r
 
 
-def fit_rates(posteriors: DataFrame, names: list[str], target: dict[str, float] | None = None, shares: dict[str, float] | None = None, steps: int = 30, tolerance: float = 1e-4) -> Mixture:
+def fit_rates(posteriors: DataFrame, names: list[str], target: dict[str, float] | None = None, shares: dict[str, float] | None = None, steps: int = 30, tolerance: float = 1e-6) -> Mixture:
     """Rates for ``target`` token totals by domain, or for ``shares`` of the natural totals.
 
     The whitening matrix is that of the documents whose rate is above zero, as the others do not answer to a step; where
@@ -156,7 +160,7 @@ def plan_mixture(docs: DataFrame, labels: DataFrame, **options) -> tuple[DomainM
 def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     _, mixture, rows = plan_mixture(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
     out = rows.withColumn("rate", mixture.rate())
-    return out.withColumn("copies", copies(F.col("rate")))
+    return out.withColumn("copies", copies(F.col("rate"))).select("*", *mixture.totals())
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

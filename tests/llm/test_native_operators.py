@@ -87,3 +87,19 @@ def test_mixing_meets_targets_and_keeps_clean_documents(spark):
     none = mixing.plan_mixture(d, lab.limit(0))
     assert none[0].names == ["unlabelled"] and none[1].history == []
     assert mixing.plan_mixture(d.limit(0), lab)[2].count() == 0
+
+
+def test_mixing_shows_targets_and_what_was_reached(spark, tmp_path):
+    from coaccess.llm import mixing
+
+    words = {"good": "river stone bridge", "poor": "click win now", "toxic": "hate vile scum"}
+    docs = [(i, " ".join([words[d]] * (1 + i % 7)), d) for i, d in enumerate(list(words) * 20)]
+    spark.createDataFrame([x[:2] for x in docs], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(i, int(d == "good"), int(d == "toxic")) for i, _, d in docs], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    rows = mixing.op7_mixing(spark, str(tmp_path)).collect()
+    for name in words:
+        got = sum(r["rate"] * r["n_tokens"] * r[f"p_{name}"] for r in rows)
+        natural = sum(r["n_tokens"] * r[f"p_{name}"] for r in rows)
+        assert abs(got - rows[0][f"reached_{name}"]) < 1e-6 * natural
+        assert abs(rows[0][f"target_{name}"] - natural * (0.1 if name == "toxic" else 1)) < 1e-6 * natural
+        assert abs(rows[0][f"reached_{name}"] / rows[0][f"target_{name}"] - 1) <= 1e-6
