@@ -4,7 +4,8 @@ A text becomes a row of tokens (runs of up to 16 non-space characters; ideograph
 runs of ``K`` tokens, and the j-th occurrence of a k-mer is numbered j. The pair (k-mer, j) is hashed; the hash
 deals it to one of ``BINS`` bins. Of each bin the ``KEPT`` smallest are taken, put back into text order, and
 their tuple is hashed. Texts agree in a bin when they chose the same k-mers *in the same order*, so the share of
-agreeing bins falls with edit distance, also for mere moves that leave the set of k-mers alone.
+agreeing bins falls with edit distance, also for mere moves that leave the set of k-mers alone, as far as bins
+hold two k-mers: in a text of fewer than about 100 tokens most hold one and carry no order (figures in the README).
 
 Everything is a sort or a linear pass over one array, so the work is n log n in the text; no row is exploded.
 
