@@ -67,6 +67,21 @@ def request_ladder(rows: DataFrame) -> DataFrame:
     )
 
 
+def ladder_by_threads(rows: DataFrame, threads: tuple[int, ...]) -> DataFrame:
+    """``request_ladder`` for several numbers of workers at once, from ``rows`` (ex_id, batch, key).
+
+    What a batch asks for does not depend on the workers, so the non-zeros are shuffled once; only (batch, key) rows are
+    counted again for each number. Batches of one wave belong to different workers.
+    """
+    batch_key = rows.groupBy("batch", "key").agg(F.count(F.lit(1)).alias("nnz"), F.countDistinct("ex_id").alias("ex"))
+    each = batch_key.withColumn("threads", F.explode(F.array(*[F.lit(t) for t in threads])))
+    wave_key = each.groupBy("threads", F.floor(F.col("batch") / F.col("threads")).alias("wave"), "key").agg(F.sum("nnz").alias("nnz"), F.sum("ex").alias("ex"), F.count(F.lit(1)).alias("dir"))
+    return wave_key.groupBy("threads").agg(
+        F.sum("nnz").alias("naive"), F.sum("ex").alias("composite"), F.sum("dir").alias("directory"), F.count(F.lit(1)).alias("shared"),
+        F.sum("dir").alias("refreshes"), F.sum(F.col("dir") - 1).alias("useful_pushes"), F.max("dir").alias("max_contention"), F.round(F.avg("dir"), 6).alias("avg_contention"),
+    )
+
+
 def wasted_pushes(rows: DataFrame, workers: int) -> DataFrame:
     """Copies of fetched keys that no other worker of the wave needed."""
     per = rows.groupBy("wave", "key").agg(F.countDistinct("worker").alias("w"))
@@ -149,27 +164,36 @@ def trace(rows: DataFrame, sizes: DataFrame, policy: str = "directory", bytes_pe
 
 
 def simulate_cache(requests: DataFrame, capacity: int, shards: int = 1, t_seek: float = 10.0, bytes_per_entry: int = 12) -> DataFrame:
-    """``hits, misses, secs`` of an LRU cache of ``capacity`` bytes, dealt over shards by key; each shard is replayed in order."""
-    import pandas as pd
-
-    def replay(group: pd.DataFrame) -> pd.DataFrame:
-        held: OrderedDict[int, int] = OrderedDict()
-        room, hits, misses, secs = capacity // shards, 0, 0, 0.0
-        for key, size in group.sort_values("step", kind="stable")[["key", "bytes"]].itertuples(index=False):
-            if key in held:
-                held.move_to_end(key)
-                hits += 1
-                continue
-            misses += 1
-            secs += access_cost(size / bytes_per_entry, t_seek)
-            held[key] = size
-            room -= size
-            while room < 0 and held:
-                room += held.popitem(last=False)[1]
-        return pd.DataFrame({"hits": [hits], "misses": [misses], "secs": [secs]})
-
-    dealt = requests.withColumn("_s", F.pmod(F.xxhash64("key"), F.lit(shards)))
-    found = dealt.groupBy("_s").applyInPandas(replay, "hits long, misses long, secs double")
+    """``hits, misses, secs`` of an LRU cache of ``capacity`` bytes, dealt over shards by key.
+
+    Each shard is sorted by Spark and replayed as a stream: a task holds the keys in its cache, never its part of the trace.
+    Shards are sub-caches of a store, so their number should grow with the trace.
+    """
+    import pyarrow as pa
+
+    schema = "hits long, misses long, secs double"
+
+    def replay(batches):
+        shard, held, room, hits, misses, secs = None, OrderedDict(), 0, 0, 0, 0.0
+        for batch in batches:
+            for s, key, size in zip(*[batch.column(c).to_pylist() for c in ("_s", "key", "bytes")], strict=True):
+                if s != shard:
+                    shard, room = s, capacity // shards
+                    held = OrderedDict()
+                if key in held:
+                    held.move_to_end(key)
+                    hits += 1
+                    continue
+                misses += 1
+                secs += access_cost(size / bytes_per_entry, t_seek)
+                held[key] = size
+                room -= size
+                while room < 0 and held:
+                    room += held.popitem(last=False)[1]
+        yield pa.RecordBatch.from_pydict({"hits": [hits], "misses": [misses], "secs": [secs]})
+
+    dealt = requests.withColumn("_s", F.pmod(F.col("key"), F.lit(shards)).cast("int")).repartition(max(1, shards), "_s").sortWithinPartitions("_s", "step")
+    found = dealt.select("_s", "key", "bytes").mapInArrow(replay, schema)
     return found.agg(F.sum("hits").alias("hits"), F.sum("misses").alias("misses"), F.sum("secs").alias("secs"))
 
 

@@ -5,9 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from coaccess.operators.access import simulate_cache, uses, wasted_payload
+from coaccess.functions.losses import access_cost
+from coaccess.operators.access import push_requesters, schedule, serial_dot_join, simulate_cache, uses, wasted_payload
 from coaccess.operators.partition import affinity, keyed, total_cost
 from coaccess.operators.stats import index_frequency, prune, top_k_exact, top_k_sketch
+from coaccess.session import cut
 
 
 def loss_over_time(metrics: DataFrame) -> DataFrame:
@@ -57,9 +59,10 @@ def cost_reduction(cells: DataFrame, index_map: DataFrame, rho: float) -> DataFr
 
 def dataset_card(cells: DataFrame, name: str, bytes_per_entry: int = 12) -> DataFrame:
     """Table of sizes; distinct counts by two plain aggregations, so nothing is expanded."""
-    per_idx = cells.where("val != 0").groupBy("idx").agg(F.count(F.lit(1)).alias("n"))
+    cells = cut(cells.where("val != 0").select("ex_id", "idx"))  # the text is taken apart once for both
+    per_idx = cells.groupBy("idx").agg(F.count(F.lit(1)).alias("n"))
     dims = per_idx.agg(F.count(F.lit(1)).alias("dims"), F.sum("n").alias("nnz"))
-    ex = cells.where("val != 0").groupBy("ex_id").agg(F.count(F.lit(1)).alias("n")).agg(F.count(F.lit(1)).alias("examples"), F.max("n").alias("max_nnz"))
+    ex = cells.groupBy("ex_id").agg(F.count(F.lit(1)).alias("n")).agg(F.count(F.lit(1)).alias("examples"), F.max("n").alias("max_nnz"))
     return dims.crossJoin(ex).select(F.lit(name).alias("name"), "dims", "examples", "nnz", "max_nnz", (F.col("nnz") * (8 + 8)).alias("bytes"), (F.col("dims") * bytes_per_entry).alias("model_bytes"))  # one row each
 
 
@@ -97,3 +100,33 @@ def scheme_costs(cells: DataFrame, plan: DataFrame, schemes: dict, rho: float) -
         one = asked.crossJoin(wasted_payload(rows, sizes)).select(F.lit(name).alias("scheme"), "gets", "cost", "wasted")  # one row each
         out = one if out is None else out.unionByName(one)
     return out
+
+
+def policy_times(cells: DataFrame, labels: DataFrame, index_map: DataFrame | None, batch_size: int = 64, workers: int = 8, t_seek: float = 10.0, page: int = 8) -> DataFrame:
+    """``policy, requests, work, secs`` of an epoch: how concurrent partitions may organise their access.
+
+    per_index and composite: every partition for itself; local_batch: batched and reordered inside a partition, nothing
+    shared, no barrier; pooled: the requests of all partitions put together, one after another behind a barrier; shared:
+    each key fetched by one worker and pushed, the workers side by side; serial: one thread with reordered groups of
+    range pages. ``work`` is the cost of all requests; side by side, the busiest worker counts, and behind a barrier the
+    whole wave.
+    """
+    plan = cut(schedule(labels, batch_size, workers))
+    out = None
+    for policy, how in (("per_index", None), ("composite", index_map), ("local_batch", index_map), ("pooled", index_map), ("shared", index_map)):
+        rows = uses(cells, plan, how)
+        sizes = rows.select("key", "idx").distinct().groupBy("key").agg(F.count(F.lit(1)).alias("size"))
+        if policy in ("per_index", "composite"):
+            asked = rows.select("wave", "worker", "ex_id", "key").distinct()
+        elif policy == "local_batch":
+            asked = rows.select("wave", "worker", "key").distinct()
+        else:
+            asked = push_requesters(rows).select("wave", "worker", "key")
+        cost = asked.join(sizes, "key").withColumn("c", access_cost(F.col("size"), t_seek))
+        by_worker = cost.groupBy("wave", "worker").agg(F.count(F.lit(1)).alias("n"), F.sum("c").alias("c"))
+        by_wave = by_worker.groupBy("wave").agg(F.sum("n").alias("n"), F.sum("c").alias("work"), F.max("c").alias("slowest"))
+        one = by_wave.agg(F.sum("n").alias("requests"), F.sum("work").alias("work"), F.sum("work" if policy == "pooled" else "slowest").alias("secs"))
+        one = one.withColumn("policy", F.lit(policy))
+        out = one if out is None else out.unionByName(one)
+    serial = serial_dot_join(cells, page, batch_size).select("requests", (F.col("requests") * access_cost(page, t_seek)).alias("work"))
+    return out.unionByName(serial.select("*", F.col("work").alias("secs"), F.lit("serial").alias("policy"))).select("policy", "requests", "work", "secs")

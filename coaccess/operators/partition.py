@@ -7,6 +7,7 @@ rho matters, so t_unit is 1 throughout.
 
 from __future__ import annotations
 
+import math
 from itertools import combinations
 
 import numpy as np
@@ -15,7 +16,7 @@ from pyspark.sql import functions as F
 
 from coaccess.functions.losses import access_cost, merge_gain
 from coaccess.operators.graph import components
-from coaccess.operators.stats import prune, sample_fraction, top_k_exact, top_k_sketch
+from coaccess.operators.stats import prune, reservoir_sample, top_k_exact, top_k_sketch
 from coaccess.schemas import INDEX_MAP
 from coaccess.session import cut
 
@@ -57,6 +58,18 @@ def best_merge(gains: DataFrame) -> DataFrame:
     return gains.orderBy(F.desc("gain"), "p_i", "p_j").limit(1)
 
 
+def factor_key(side: str, entity="id"):
+    """Composite key of a row ('L') or column ('R') factor: all its entries always occur together, so they are one group."""
+    return (F.col(entity) if isinstance(entity, str) else entity) * 2 + (0 if side == "L" else 1)
+
+
+def factor_groups(ids: DataFrame, side: str, rank: int) -> DataFrame:
+    """The same as an index map ``idx, key``: entry k of a factor has the index key * rank + k."""
+    key = factor_key(side)
+    entries = ids.select("id").distinct().select(key.alias("key"), F.explode(F.sequence(F.lit(0), F.lit(rank - 1))).alias("k"))
+    return entries.select((F.col("key") * rank + F.col("k")).alias("idx"), (F.col("key") * rank).alias("key"))
+
+
 def total_cost(cells: DataFrame, index_map: DataFrame | None, rho: float, key=None, sizes: DataFrame | None = None) -> DataFrame:
     """One row ``requests, cost``: frequency of each group times its access cost, over all examples."""
     rows = cells.where("val != 0")
@@ -102,7 +115,10 @@ def merge_patterns(found: list[tuple[list[int], int]], rho: float, max_rounds: i
     weight = np.array([m for _, m in found], float)
     for row, (p, _) in enumerate(found):
         occurs[row, [at[i] for i in p]] = True
-    both = (occurs * weight[:, None]).T @ occurs if ids else np.zeros((0, 0))
+    both = np.zeros((len(ids), len(ids)))
+    for first in range(0, len(found), 8192):  # in blocks: only the bits of all patterns are held at once
+        block = occurs[first : first + 8192].astype(float)
+        both += (block * weight[first : first + 8192, None]).T @ block
     size, alive = np.ones(len(ids)), np.ones(len(ids), bool)
     groups, log = {i: [i] for i in ids}, []
     upper = np.triu(np.ones(both.shape, bool), 1)
@@ -123,9 +139,11 @@ def merge_patterns(found: list[tuple[list[int], int]], rho: float, max_rounds: i
     return groups, log
 
 
-def greedy_local(cells: DataFrame, rho: float, max_rounds: int = 1_000_000) -> tuple[DataFrame, Log]:
-    """Greedy map of a pruned sample. The driver gets its distinct patterns: bounded by the sample, not by the data."""
-    rows = [(r["pattern"], r["m"]) for r in patterns(cells).collect()]
+def greedy_local(cells: DataFrame, rho: float, max_rounds: int = 1_000_000, max_patterns: int = 200_000) -> tuple[DataFrame, Log]:
+    """Greedy map of a pruned sample. The driver gets its distinct patterns, ``max_patterns`` at most; more is an error."""
+    rows = [(r["pattern"], r["m"]) for r in patterns(cells).limit(max_patterns + 1).collect()]
+    if len(rows) > max_patterns:
+        raise ValueError(f"cells: more than {max_patterns} distinct patterns; take a smaller sample or K, or greedy_rounds")
     groups, log = merge_patterns(sorted(rows), rho, max_rounds)
     return map_frame(cells.sparkSession, groups), log
 
@@ -212,15 +230,24 @@ def check_map(index_map: DataFrame) -> DataFrame:
     return twice.unionByName(least.select("idx", F.lit("key is not the least of two or more").alias("what")))
 
 
-def build_index_map(cells: DataFrame, k: int = 100, fraction: float = 0.01, rho: float = 10.0, method: str = "sketch", seed: int = 42) -> tuple[DataFrame, Log]:
-    """Sample, keep the sample's ``k`` most frequent indices, merge greedily."""
+def build_index_map(
+    cells: DataFrame, k: int = 100, fraction: float = 0.01, rho: float = 10.0, method: str = "sketch", seed: int = 42, least: int = 1_000, most: int = 100_000
+) -> tuple[DataFrame, Log]:
+    """Sample, keep the sample's ``k`` most frequent indices, merge greedily.
+
+    The sample is ``fraction`` of the examples, but ``least`` at least and ``most`` at most: the search's cost depends on the
+    number of examples drawn, which therefore has an absolute bound.
+    """
     if k < 0:
         raise ValueError(f"k: zero or more, not {k}")
+    if not 0 < fraction <= 1:
+        raise ValueError(f"fraction: in (0, 1], not {fraction}")
     if k == 0:
         return singleton_map(cells.sparkSession), []
-    sample = cells
-    if fraction < 1:
-        sample = cut(cells.join(sample_fraction(cells, fraction, seed), "ex_id", "left_semi"))
+    ids = cells.select("ex_id").distinct()
+    n = ids.count()
+    size = min(max(math.ceil(fraction * n), least), most)
+    sample = cells if size >= n else cut(cells.join(reservoir_sample(ids, size, seed), "ex_id", "left_semi"))
     top = {"exact": top_k_exact, "sketch": lambda c, n: top_k_sketch(c, n, max(10_000, 10 * n))}.get(method)
     if top is None:
         raise ValueError(f"method: 'sketch' or 'exact', not {method!r}")

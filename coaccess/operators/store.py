@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+import uuid
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
@@ -29,8 +30,10 @@ def as_maps(store: DataFrame) -> DataFrame:
     return store.select("key", F.map_from_entries("members").alias("members"))
 
 
-def multi_get(store: DataFrame, keys: DataFrame) -> DataFrame:
+def multi_get(store: DataFrame | KeyedTable, keys: DataFrame) -> DataFrame:
     """Payloads of the distinct ``keys``: one mega-request instead of one for each use."""
+    if isinstance(store, KeyedTable):
+        return store.get(keys)
     return store.join(keys.select("key").distinct(), "key", "left_semi")
 
 
@@ -58,12 +61,77 @@ def range_shards(model: DataFrame, n: int) -> DataFrame:
     return model.repartitionByRange(n, "idx")
 
 
-def save_bucketed(store: DataFrame, table: str, buckets: int) -> DataFrame:
-    """Store bucketed by key: a join on the key then moves no payload."""
-    store.write.mode("overwrite").bucketBy(buckets, "key").sortBy("key").saveAsTable(table)
+def save_bucketed(store: DataFrame, table: str, buckets: int, path: str | None = None) -> DataFrame:
+    """Store bucketed by key, one file a bucket: a join on the key then moves no payload."""
+    writer = store.repartition(buckets, "key").write.mode("overwrite").bucketBy(buckets, "key").sortBy("key")
+    (writer.option("path", path) if path else writer).saveAsTable(table)
     return store.sparkSession.table(table)
 
 
+CHANGED = "key long, members array<struct<idx:bigint,w:double>>, writers long, version long"
+
+
+@dataclass
+class KeyedTable:
+    """A composite store on disk: a base bucketed by key, and the payloads of changed keys in one folder a version.
+
+    A put writes changed keys only; of a key's payloads the newest counts. A read first takes the distinct keys asked for out
+    of base and changes, then the newest of each, so the base is never shuffled. ``compact`` makes a new base.
+    ``root`` may be on a memory file system.
+    """
+
+    spark: SparkSession
+    root: str
+    buckets: int
+    version: int = 0
+    table: str = ""
+    changed: list[int] = field(default_factory=list)
+
+    @classmethod
+    def create(cls, store: DataFrame, root: str, buckets: int | None = None) -> KeyedTable:
+        spark = store.sparkSession
+        made = cls(spark, root, buckets or int(spark.conf.get("spark.sql.shuffle.partitions")))
+        made._base(store)
+        return made
+
+    def _base(self, store: DataFrame) -> None:
+        old, self.table = self.table, f"coaccess_{uuid.uuid4().hex}"
+        save_bucketed(store.select("key", "members"), self.table, self.buckets, f"{self.root}/base={self.version}")
+        self.changed = []
+        if old:
+            self.spark.sql(f"DROP TABLE {old}")
+
+    def rows(self, keys: DataFrame | None = None) -> DataFrame:
+        """``key, members`` as of now, of all keys or of the distinct ``keys``."""
+        asked = (lambda df: df) if keys is None else (lambda df: multi_get(df, keys))
+        base = asked(self.spark.table(self.table))
+        if not self.changed:
+            return base
+        newer = asked(self.spark.read.schema(CHANGED).parquet(*[f"{self.root}/changed={v}" for v in self.changed]))
+        every = base.withColumn("version", F.lit(-1).cast("long")).unionByName(newer.select("key", "members", "version"))
+        return every.groupBy("key").agg(F.max_by("members", "version").alias("members"))
+
+    def get(self, keys: DataFrame) -> DataFrame:
+        return self.rows(keys)
+
+    def put(self, payloads: DataFrame) -> tuple[int, int]:
+        """Write ``payloads`` (key, members, writers: how many batches changed the key); keys and writers that were written."""
+        self.version += 1
+        path = f"{self.root}/changed={self.version}"
+        payloads.select("key", "members", F.col("writers").cast("long"), F.lit(self.version).cast("long").alias("version")).write.mode("overwrite").parquet(path)
+        self.changed.append(self.version)
+        done = self.spark.read.schema(CHANGED).parquet(path).agg(F.count(F.lit(1)), F.sum("writers")).first()
+        return int(done[0]), int(done[1] or 0)
+
+    def compact(self) -> None:
+        if self.changed:
+            self._base(self.rows())
+
+    def drop(self) -> None:
+        """Forget the table's name; its files stay below ``root``."""
+        self.spark.sql(f"DROP TABLE IF EXISTS {self.table}")
+
+
 @dataclass
 class ModelTable:
     """A model below ``root``: a base and delta folders, both named by version; a pointer file says which count.

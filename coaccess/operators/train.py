@@ -7,6 +7,7 @@ the next wave sees the sum. T = 1 is serial mini-batch descent; T * B >= N is ba
 from __future__ import annotations
 
 import time
+import uuid
 from collections.abc import Callable
 from dataclasses import dataclass, field
 
@@ -17,9 +18,10 @@ from pyspark.sql import functions as F
 from coaccess.functions.losses import coefficient, loss, step_size
 from coaccess.operators.access import key_directory, map_examples, request_ladder, schedule, uses
 from coaccess.operators.partition import build_index_map, keyed
-from coaccess.operators.store import add_to_store, from_store, multi_get, to_composite_store
+from coaccess.operators.store import KeyedTable, add_to_store, from_store, multi_get, to_composite_store
+from coaccess.plans.planner import fits_broadcast
 from coaccess.schemas import CELLS, LABELS, METRICS, check
-from coaccess.session import cut
+from coaccess.session import cut, scratch_path
 
 
 def dots(cells: DataFrame, model: DataFrame, start: float = 0.0) -> DataFrame:
@@ -111,6 +113,109 @@ def co_access_wave(directory, labels, plan, store, task, alpha, wave, start=0.0,
     return add_to_store(store, g.select("key", "idx", (-alpha * F.col("g")).alias("w")), start)
 
 
+@dataclass
+class Epoch:
+    """What the waves of one epoch read, on disk by wave: a wave opens its own folder, whatever the number of examples.
+
+    ``rows`` is the key directory (wave, worker, batch, key, postings) or, for per-index access, one row for each non-zero;
+    ``examples`` has ex_id, batch, worker, label and, for the directory, ``need``: how many keys make its dot-product complete.
+    """
+
+    rows: DataFrame
+    examples: DataFrame
+    waves: int
+
+    @classmethod
+    def write(cls, rows: DataFrame, examples: DataFrame, key: str, path: str) -> Epoch:
+        spark = rows.sparkSession
+        last = examples.agg(F.max("wave")).first()[0]
+        waves = 0 if last is None else int(last) + 1
+        slices = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")) // max(1, waves))
+
+        def dealt(df: DataFrame, by: str, name: str) -> DataFrame:
+            df = df.withColumn("wave", F.col("wave").cast("long"))
+            df.repartition("wave", F.pmod(F.xxhash64(by), F.lit(slices))).write.partitionBy("wave").parquet(f"{path}/{name}")
+            return spark.read.schema(df.schema).parquet(f"{path}/{name}")
+
+        return cls(dealt(rows, key, "rows"), dealt(examples, "ex_id", "examples"), waves)
+
+    def wave(self, number: int) -> tuple[DataFrame, DataFrame]:
+        return tuple(df.where(F.col("wave") == number).drop("wave") for df in (self.rows, self.examples))
+
+
+def spent(**counts: int) -> dict[str, int]:
+    return {"gets": 0, "refreshes": 0, "puts": 0, "pushes": 0} | counts
+
+
+def wave_winners(g: DataFrame) -> DataFrame:
+    """Without the read before the write: of a key's writers the last worker's gradient alone."""
+    last = g.groupBy("key").agg(F.max("worker").alias("worker"))
+    return g.join(last, ["key", "worker"])
+
+
+def summed_delta(g: DataFrame, examples: DataFrame, alpha: float, reduce: str, l2: float, old: DataFrame, start: float) -> tuple[DataFrame, DataFrame]:
+    """Delta (key, idx, w) of the batches' gradients, and (key, writers): how many batches put the key.
+
+    ``old`` (idx, _w) is what was read; the ridge term belongs to an index, not to each batch that touched it.
+    """
+    writers = g.groupBy("key").agg(F.countDistinct("batch").alias("writers"))
+    if reduce == "mean":
+        n = examples.groupBy("batch").agg(F.count(F.lit(1)).alias("_n"))
+        g = g.join(n, "batch").withColumn("g", F.col("g") / F.col("_n"))
+    total = g.groupBy("key", "idx").agg(F.sum("g").alias("g"))
+    if l2:
+        total = total.join(old, "idx", "left").withColumn("g", F.col("g") + l2 * F.coalesce("_w", F.lit(start)))
+    return total.select("key", "idx", (-alpha * F.col("g")).alias("w")), writers
+
+
+def stored_composite_wave(epoch: Epoch, number: int, table: KeyedTable, task: str, alpha: float, start=0.0, l2=0.0, reduce="sum", share=True, refresh=True) -> dict[str, int]:
+    """One wave of the co-access method on ``table``; returns the store calls that were made.
+
+    The wave's keys are fetched, once for all workers (``share``) or once for each batch; the answers are kept for the
+    wave. Each key adds its partial dot-product to the examples of its postings; complete examples send coefficients back
+    through the postings. Keys with a delta are read again (``refresh``), added to and put; without the second read the
+    payload fetched at the beginning is put with the last worker's delta.
+    """
+    asked, examples = epoch.wave(number)
+    on = ["key"] if share else ["batch", "key"]
+    answers = cut(asked.select(*on).distinct().join(multi_get(table, asked), "key", "left").select(*on, "members"))
+    gets = answers.count()
+    # key by key: a payload meets all postings of its key in one row, and only scalars by example leave it
+    held = F.map_from_entries(F.coalesce("members", F.expr("cast(array() as array<struct<idx:bigint,w:double>>)")))
+    met = asked.join(answers, on).withColumn("_m", held)
+    part = lambda entries: F.aggregate(entries, F.lit(0.0), lambda acc, e: acc + e["val"] * F.coalesce(F.element_at(F.col("_m"), e["idx"]), F.lit(start)))
+    partials = met.select(F.explode(F.transform("postings", lambda p: F.struct(p["ex_id"].alias("ex_id"), part(p["entries"]).alias("part")))).alias("p")).select("p.ex_id", "p.part")
+    dot = partials.groupBy("ex_id").agg(F.sum("part").alias("dot"), F.count(F.lit(1)).alias("seen"))
+    done = dot.join(examples.select("ex_id", "label", "need"), "ex_id").where("seen = need")
+    c = done.withColumn("c", coefficient(task, F.col("dot"), F.col("label"))).where("c != 0").select("ex_id", "c")
+    mapped = asked.select("batch", "worker", "key", F.explode("postings").alias("p")).select("batch", "worker", "key", "p.ex_id", "p.entries")
+    back = mapped.join(c, "ex_id").select("batch", "worker", "key", "c", F.explode("entries").alias("e"))
+    g = back.groupBy("batch", "worker", "key", F.col("e.idx").alias("idx")).agg(F.sum(F.col("c") * F.col("e.val")).alias("g"))
+    known = answers.select("key", "members").dropDuplicates(["key"])
+    g = cut(g if refresh else wave_winners(g))
+    delta, writers = summed_delta(g, examples, alpha, reduce, l2, from_store(known).withColumnRenamed("w", "_w"), start)
+    current = table.get(writers) if refresh else known.join(writers.select("key"), "key", "left_semi").where("members is not null")
+    _, puts = table.put(add_to_store(current, delta, start).join(writers, "key"))
+    pushes = asked.count() - gets if share else 0
+    return spent(gets=gets, refreshes=puts if refresh else 0, puts=puts, pushes=pushes)
+
+
+def stored_index_wave(epoch: Epoch, number: int, table: KeyedTable, task: str, alpha: float, start=0.0, l2=0.0, reduce="sum", share=False, refresh=True) -> dict[str, int]:
+    """One wave of the per-index baseline: every non-zero is a call of its own, gradients are buffered by batch."""
+    asked, examples = epoch.wave(number)
+    held = table.rows().select("key", F.col("members")[0]["w"].alias("w"))
+    answers = cut(asked.join(held, "key", "left").withColumn("w", F.coalesce("w", F.lit(start))))
+    dot = answers.groupBy("ex_id").agg(F.sum(F.col("val") * F.col("w")).alias("dot"))
+    c = dot.join(examples.select("ex_id", "label"), "ex_id").withColumn("c", coefficient(task, F.col("dot"), F.col("label"))).where("c != 0").select("ex_id", "c")
+    g = answers.join(c, "ex_id").groupBy("batch", "worker", "key").agg(F.sum(F.col("c") * F.col("val")).alias("g"), F.first("w").alias("w"))
+    g = cut((g if refresh else wave_winners(g)).withColumn("idx", F.col("key")))
+    old = g.select("idx", F.col("w").alias("_w")).dropDuplicates(["idx"])
+    delta, writers = summed_delta(g, examples, alpha, reduce, l2, old, start)
+    members = F.array(F.struct(F.col("idx"), (F.col("_w") + F.col("w")).alias("w"))).alias("members")
+    _, puts = table.put(delta.join(old, "idx").join(writers, "key").select("key", members, "writers"))
+    return spent(gets=answers.count(), puts=puts)
+
+
 def stale_wave_step(cells, labels, plan, model, task, alpha, wave, index_map=None, start=0.0, finish=None) -> DataFrame:
     """One wave without the read before the write: of a key's writers the last to finish wins with its whole payload.
 
@@ -167,7 +272,10 @@ class CoAccessTrainer:
 
     ``method``: 'co_access' (composite keys, shared access), 'per_index' (baseline: one get for each non-zero, buffered
     updates), 'gd', 'averaging', 'in_memory'. 'co_access', 'per_index' and 'in_memory' give the same numbers under the
-    same configuration and differ in what they fetch: 'co_access' trains on a composite store through the key directory.
+    same configuration and differ in what they do: the first two train on a ``KeyedTable`` below ``store_root`` (default:
+    the shared checkpoint folder; '/dev/shm/...' is a memory file system), by composite keys through the key directory or
+    one non-zero at a time, and the request counters are the rows that were fetched and written. ``share``, ``refresh`` and
+    the index map (``k``) change what runs. The table is compacted every ``compact_every`` waves.
     """
 
     task: str = "svm"
@@ -186,74 +294,111 @@ class CoAccessTrainer:
     reduce: str = "sum"
     seed: int = 42
     start: float = 0.0
+    store_root: str | None = None
+    compact_every: int = 16
+    rank: int = 8
+    broadcast_rows: int = 20_000_000
 
     def __post_init__(self) -> None:
-        for name, options in (("task", ("svm", "lr", "ls")), ("method", ("co_access", "per_index", "gd", "averaging", "in_memory")), ("reduce", ("sum", "mean"))):
+        for name, options in (("task", ("svm", "lr", "ls", "factor")), ("method", ("co_access", "per_index", "gd", "averaging", "in_memory")), ("reduce", ("sum", "mean"))):
             if getattr(self, name) not in options:
                 raise ValueError(f"{name}: one of {options}, not {getattr(self, name)!r}")
-        for name in ("workers", "batch_size", "epochs"):
+        for name in ("workers", "batch_size", "epochs", "compact_every", "rank"):
             if getattr(self, name) < 1:
                 raise ValueError(f"{name}: 1 or more, not {getattr(self, name)}")
+        if self.task == "factor" and self.method not in ("co_access", "per_index"):
+            raise ValueError(f"method: 'co_access' or 'per_index' for factors, not {self.method!r}")
 
     def partition(self, cells: DataFrame) -> DataFrame:
         return build_index_map(cells, self.k, self.sample_fraction, self.rho, "sketch" if self.sketch else "exact", self.seed)[0]
 
     def count_requests(self, cells: DataFrame, plan: DataFrame, index_map: DataFrame | None) -> dict[str, int]:
-        """Store calls of an epoch under this method and its flags."""
+        """Store calls of an epoch as the request ladder foresees them; puts as if every batch changed all that it reads."""
         if self.method == "in_memory":
-            return {"gets": 0, "refreshes": 0, "puts": 0, "pushes": 0}
+            return spent()
         ladder = request_ladder(uses(cells, plan, index_map if self.method == "co_access" else None)).first()
         value = lambda k: int(ladder[k] or 0)
         if self.method != "co_access":
-            return {"gets": value("naive"), "refreshes": 0, "puts": value("directory"), "pushes": 0}
+            return spent(gets=value("naive"), puts=value("directory"))
         refreshes = value("refreshes") if self.refresh else 0
         gets = value("shared") if self.share else value("directory")
-        return {"gets": gets, "refreshes": refreshes, "puts": value("directory"), "pushes": value("useful_pushes") if self.share else 0}
-
-    def fit(self, cells: DataFrame, labels: DataFrame, index_map: DataFrame | None = None, evaluate: bool = True) -> FittedModel:
-        cells, labels = check(cells, CELLS, "cells"), check(labels, LABELS, "labels")
+        return spent(gets=gets, refreshes=refreshes, puts=value("directory"), pushes=value("useful_pushes") if self.share else 0)
+
+    def deal(self, cells: DataFrame, labels: DataFrame, index_map: DataFrame | None, epoch: int, root: str) -> Epoch:
+        """An epoch's examples in their order, written by wave."""
+        plan = cut(schedule(labels, self.batch_size, self.workers, self.seed, epoch).join(labels, "ex_id"))
+        slim = plan.select("ex_id", "batch", "worker", "wave")
+        examples = plan.select("ex_id", "batch", "worker", "label", "wave")
+        if self.method == "co_access":
+            mapped = map_examples(cells, index_map)
+            rows = key_directory(mapped, slim)
+            examples = examples.join(mapped.groupBy("ex_id").agg(F.count(F.lit(1)).alias("need")), "ex_id", "left")
+        else:
+            rows = cells.withColumnRenamed("idx", "key").join(slim, "ex_id")
+        return Epoch.write(rows, examples, "key", f"{root}/epoch={epoch}")
+
+    def fit(self, cells: DataFrame, labels: DataFrame | None = None, index_map: DataFrame | None = None, evaluate: bool = True) -> FittedModel:
+        """Train on ``cells`` and ``labels``, or on ratings (row_id, col_id, rating) where ``task`` is 'factor'."""
+        if self.task == "factor":
+            return self._fit_factors(cells, evaluate)
+        cells, labels = check(cells, CELLS, "cells").where("val != 0"), check(labels, LABELS, "labels")
         spark = cells.sparkSession
         if self.method == "co_access" and index_map is None:
             index_map = self.partition(cells)
-        model, rows, wave_number, counts = empty_model(cells), [], 0, {"gets": 0, "refreshes": 0, "puts": 0, "pushes": 0}
-        step_fn = in_memory_wave if self.method == "in_memory" else wave_step
+        stored = self.method in ("co_access", "per_index")
+        root = scratch_path(spark, "run") if self.store_root is None else f"{self.store_root}/{uuid.uuid4().hex}"
+        model, rows, wave_number, total = empty_model(cells), [], 0, spent()
+        table = KeyedTable.create(to_composite_store(model, None), f"{root}/model") if stored else None
+        run_wave = stored_composite_wave if self.method == "co_access" else stored_index_wave
         for epoch in range(self.epochs):
-            began = time.time()
+            began, counts = time.time(), spent()
             if self.method == "gd":
                 model = fit_gd(cells, labels, self.task, 1, self.step(epoch), model, self.start)
             elif self.method == "averaging":
                 model = fit_averaging(cells, labels, self.task, self.workers, 1, self.step(epoch), self.seed, self.start, model, epoch)
             else:
-                plan = cut(schedule(labels, self.batch_size, self.workers, self.seed, epoch))
-                last = plan.agg(F.max("wave")).first()[0]
-                composite = self.method == "co_access" and self.refresh
-                if composite:
-                    directory = cut(key_directory(map_examples(cells.where("val != 0"), index_map), plan))
-                    stored = to_composite_store(model, index_map)
-                for wave in range(0 if last is None else last + 1):
-                    if composite:
-                        stored = cut(co_access_wave(directory, labels, plan, stored, self.task, self.step(wave_number), wave, self.start, self.l2, self.reduce, self.share))
-                    elif self.refresh:
-                        model = cut(step_fn(cells, labels, plan, model, self.task, self.step(wave_number), wave, self.start, self.l2, self.reduce))
+                dealt = self.deal(cells, labels, index_map, epoch, root)
+                for wave in range(dealt.waves):
+                    alpha = self.step(wave_number)
+                    if stored:
+                        made = run_wave(dealt, wave, table, self.task, alpha, self.start, self.l2, self.reduce, self.share, self.refresh)
+                        counts = {k: counts[k] + v for k, v in made.items()}
+                        if len(table.changed) >= self.compact_every:
+                            table.compact()
                     else:
-                        model = cut(stale_wave_step(cells, labels, plan, model, self.task, self.step(wave_number), wave, index_map, self.start))
+                        asked, examples = dealt.wave(wave)
+                        one = examples.select("ex_id", "batch", "worker", F.lit(wave).alias("wave"))
+                        asked = asked.select("ex_id", F.col("key").alias("idx"), "val")
+                        model = cut(in_memory_wave(asked, examples.select("ex_id", "label"), one, model, self.task, alpha, wave, self.start, self.l2, self.reduce, self.broadcast_rows))
                     wave_number += 1
-                model = from_store(stored) if composite else model
+                model = from_store(table.rows()) if stored else model
             secs = time.time() - began
-            if self.method not in ("gd", "averaging"):
-                counts = self.count_requests(cells, plan, index_map)
             value = objective(cells, labels, model, self.task, self.start, self.l2).first()[0] if evaluate else None
             rows.append((f"{self.task}-{self.seed}", self.method, self.workers, epoch + 1, float(value) if value is not None else None, secs, counts["gets"], counts["refreshes"], counts["puts"], counts["pushes"]))
-        return FittedModel(model, spark.createDataFrame(rows, METRICS), counts, index_map)
+            total = counts
+        if stored:
+            model = cut(model)
+            table.drop()
+        return FittedModel(model, spark.createDataFrame(rows, METRICS), total, index_map)
+
+    def _fit_factors(self, ratings: DataFrame, evaluate: bool) -> FittedModel:
+        from coaccess.operators.factor import fit_stored_factors
+
+        layout = "composite" if self.method == "co_access" else "per_index"
+        left, right, metrics = fit_stored_factors(ratings, self.rank, self.step, self.workers, self.batch_size, self.epochs, self.seed, layout, self.share, self.store_root, evaluate)
+        rows = [(f"factor-{self.seed}", self.method, self.workers, m["epoch"], m["loss"], m["secs"], m["gets"], m["refreshes"], m["puts"], m["pushes"]) for m in metrics]
+        both = left.withColumn("side", F.lit("L")).unionByName(right.withColumn("side", F.lit("R")))
+        return FittedModel(both, ratings.sparkSession.createDataFrame(rows, METRICS), {k: metrics[-1][k] for k in spent()}, None)
 
     def predict(self, cells: DataFrame, fitted: FittedModel) -> DataFrame:
         return dots(cells, fitted.model, self.start).withColumnRenamed("dot", "score")
 
 
-def in_memory_wave(cells, labels, plan, model, task, alpha, wave, start=0.0, l2=0.0, reduce="sum") -> DataFrame:
-    """The same wave with the whole model held by every task; only for models below the broadcast limit."""
-    held = F.broadcast(model)
-    return wave_step(cells, labels, plan, held, task, alpha, wave, start, l2, reduce)
+def in_memory_wave(cells, labels, plan, model, task, alpha, wave, start=0.0, l2=0.0, reduce="sum", most=20_000_000) -> DataFrame:
+    """The same wave with the whole model held by every task; ValueError for a model of more than ``most`` entries."""
+    if not fits_broadcast(model, most):
+        raise ValueError(f"model: more than {most} entries cannot be held by every task; use a stored method")
+    return wave_step(cells, labels, plan, F.broadcast(model), task, alpha, wave, start, l2, reduce)
 
 
 def evaluate(scores: DataFrame, labels: DataFrame) -> DataFrame:

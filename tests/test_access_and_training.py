@@ -2,7 +2,7 @@ import numpy as np
 import pytest
 
 from coaccess.functions.losses import step_size
-from coaccess.operators import access, factor, measure, store, train, uda
+from coaccess.operators import access, factor, measure, partition, store, train, uda
 from coaccess.plans.planner import plan_access
 from tests.fixtures import EXAMPLES, MODEL, frames, map_of
 
@@ -117,6 +117,70 @@ def test_co_access_trains_on_the_composite_store(spark, monkeypatch):
     assert len(reads) == 3 and sum(reads) == fitted.requests["gets"]
 
 
+@pytest.mark.parametrize("flags", [{"share": False, "step": step_size("inverse", 1 / 8)}, {"reduce": "mean", "l2": 0.25}, {"refresh": False, "step": step_size("geometric", 1 / 8)}])
+def test_stored_methods_equal_waves_on_frames_and_count_what_they_fetch(spark, flags):
+    cells, labels, *_ = frames(spark)
+    kept = map_of(spark, GROUPS)
+    options = {"task": "lr", "workers": 2, "batch_size": 2, "epochs": 1, "step": step_size("constant", 1 / 8), "compact_every": 2} | flags
+    plan = access.schedule(labels, 2, 2)
+    for method in ("co_access", "per_index"):
+        given = kept if method == "co_access" else None
+        trainer = train.CoAccessTrainer(method=method, **options)
+        model = train.empty_model(cells)
+        for wave in range(3):
+            alpha = trainer.step(wave)
+            if trainer.refresh:
+                model = train.cut(train.wave_step(cells, labels, plan, model, "lr", alpha, wave, 0.0, trainer.l2, trainer.reduce))
+            else:
+                model = train.cut(train.stale_wave_step(cells, labels, plan, model, "lr", alpha, wave, given))
+        fitted = trainer.fit(cells, labels, given)
+        got, want = weights(fitted.model), weights(model)
+        assert all(abs(got.get(i, 0) - want.get(i, 0)) < 1e-9 for i in got.keys() | want.keys())
+        ladder = access.request_ladder(access.uses(cells, plan, given)).first()
+        assert fitted.requests["gets"] == ladder["naive" if method == "per_index" else "shared" if trainer.share else "directory"]
+        if trainer.refresh:  # every example of a logistic task changes all that it reads
+            assert fitted.requests["puts"] == ladder["directory"] and fitted.requests["refreshes"] == (ladder["refreshes"] if method == "co_access" else 0)
+
+
+def test_a_wave_reads_its_own_folder_and_the_asked_keys(spark, tmp_path):
+    """Rows that a wave reads do not grow with the number of examples, and the store's base is not shuffled."""
+    from pyspark.sql import functions as F
+
+    cells, labels, *_ = frames(spark)
+    copies = lambda df, n: df.crossJoin(spark.range(n)).withColumn("ex_id", F.col("ex_id") + 1000 * F.col("id")).drop("id")
+    for n in (1, 8):
+        trainer = train.CoAccessTrainer(workers=2, batch_size=2)
+        dealt = trainer.deal(copies(cells, n), copies(labels, n), map_of(spark, GROUPS), 0, str(tmp_path / str(n)))
+        asked, examples = dealt.wave(1)
+        assert dealt.waves == 3 * n and examples.count() == 4
+        scan = asked._jdf.queryExecution().executedPlan().toString()
+        assert "PartitionFilters: [isnotnull(wave" in scan
+    table = store.KeyedTable.create(store.to_composite_store(cells.selectExpr("idx", "1.0D as w").distinct(), None), str(tmp_path / "model"), 4)
+    keys = spark.createDataFrame([(1,), (1,), (99,)], "key long")
+    assert [r["key"] for r in table.get(keys).collect()] == [1]
+    kept, puts = table.put(spark.createDataFrame([(1, [(1, 5.0)], 3)], "key long, members array<struct<idx:bigint,w:double>>, writers long"))
+    assert (kept, puts) == (1, 3) and weights(store.from_store(table.get(keys))) == {1: 5.0}
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", -1)
+    try:
+        plan = table.get(keys)._jdf.queryExecution().optimizedPlan().toString()
+        assert plan.index("max_by") < plan.index("Join LeftSemi")  # the join stands below the choice of the newest payload
+        spark.conf.set("spark.sql.shuffle.partitions", "4")
+        base = store.multi_get(spark.table(table.table), keys)._jdf.queryExecution().executedPlan().toString()
+        left = base[: base.index("FileScan")]
+        assert "Exchange" not in left and "Bucketed: true" in base
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    table.compact()
+    assert table.changed == [] and weights(store.from_store(table.rows()))[1] == 5.0
+    table.drop()
+
+
+def test_in_memory_refuses_large_models(spark):
+    cells, labels, *_ = frames(spark)
+    with pytest.raises(ValueError, match="model"):
+        train.CoAccessTrainer(method="in_memory", workers=3, batch_size=2, epochs=1, broadcast_rows=3).fit(cells, labels)
+
+
 def by_hand(plan, task, alpha, key_of=None):
     """Waves over the worked example with dictionaries; with ``key_of`` the last worker of a key wins."""
     model, data = {}, {e: (f, y) for e, _, f, y in EXAMPLES}
@@ -212,6 +276,42 @@ def test_factor_model(spark):
     assert factor.fit_factors(ratings, 2, 1 / 4, 12, 1, layout="per_index")[2][0]["gets"] == 48
 
 
+def test_stored_factor_layouts_agree_and_sharing_falls_with_workers(spark):
+    ratings = spark.createDataFrame([(r, c, float((r + 1) * (c + 1)) / 8) for r in range(3) for c in range(4)], "row_id long, col_id long, rating double")
+    run = lambda **o: train.CoAccessTrainer(task="factor", rank=2, epochs=2, batch_size=2, step=step_size("constant", 1 / 8), **o).fit(ratings)
+    composite, entries = run(method="co_access", workers=2), run(method="per_index", workers=2)
+    flat = lambda f: {(r["side"], r["id"]): r["f"] for r in f.model.collect()}
+    a, b = flat(composite), flat(entries)
+    assert a.keys() == b.keys() and all(np.allclose(a[k], b[k]) for k in a) and len(a) == 7
+    assert entries.requests["gets"] == 48 and run(method="co_access", workers=2, share=False).requests["gets"] == 24
+    assert run(method="co_access", workers=6).requests["gets"] <= composite.requests["gets"] < 24
+    left, right = factor.start_all(ratings, 2)
+    for epoch in range(2):
+        order = factor.rating_order(ratings, 4, 42, epoch)
+        for wave in range(3):
+            left, right = (train.cut(x) for x in factor.factor_wave(order.where(f"wave = {wave}"), left, right, 1 / 8))
+    want = {("L", r["id"]): r["f"] for r in left.collect()} | {("R", r["id"]): r["f"] for r in right.collect()}
+    assert all(np.allclose(a[k], want[k]) for k in a)
+    assert partition.factor_groups(left, "R", 2).groupBy("key").count().where("count != 2").count() == 0
+    with pytest.raises(ValueError, match="method"):
+        train.CoAccessTrainer(task="factor", method="gd")
+
+
+def test_many_threads_are_counted_in_one_pass(spark):
+    cells, labels, *_ = frames(spark)
+    plan = access.schedule(labels, 2, 1)
+    got = {r["threads"]: r.asDict() for r in access.ladder_by_threads(access.uses(cells, plan, map_of(spark, GROUPS)), (1, 2, 4)).collect()}
+    for t, row in got.items():
+        want = access.request_ladder(access.uses(cells, access.schedule(labels, 2, t), map_of(spark, GROUPS))).first().asDict()
+        assert {k: row[k] for k in want} == want
+
+
+def test_cache_shards_are_replayed_apart(spark):
+    trace = spark.createDataFrame([(i, 0, k, 12) for i, k in enumerate([0, 1, 2, 0, 3, 1, 0, 2])], "step long, worker int, key long, bytes long")
+    both = access.simulate_cache(trace, 2 * 12, shards=2).first()  # one entry a shard: 0 2 0 0 2 and 1 3 1
+    assert (both["hits"], both["misses"]) == (1, 7)
+
+
 def test_aggregates_and_table_functions(spark):
     cells, labels, *_ = frames(spark)
     from coaccess.sources.formats import to_rows
