@@ -235,22 +235,9 @@ for _name, _key, _sql in (("singleton", lambda: F.col("idx"), "idx"), ("range",
     query(f"total_cost_{_name}", _cost_sql(_sql))(_cost)
 
 
-@query("components", f"""WITH RECURSIVE e AS (SELECT a, b FROM (SELECT 'o' || l_orderkey AS a, 'p' || l_partkey AS b FROM lineitem WHERE l_returnflag = 'R' AND l_discount > 0.09) AS q),
-u AS (SELECT a, b FROM e UNION ALL SELECT b, a FROM e), n AS (SELECT DISTINCT {duck_int('a', 15)} AS a, {duck_int('b', 15)} AS b FROM u),
-r AS (SELECT DISTINCT a AS id, a AS c FROM n UNION SELECT r.id, n.b FROM r JOIN n ON r.c = n.a)
-SELECT id, min(c) AS component FROM r GROUP BY id""")
-def components(spark, sf):
-    """Components of the graph between returned, strongly discounted orders and parts."""
-    from coaccess.functions.hashing import token_index
-
-    rows = load(spark, sf, "lineitem").where("l_returnflag = 'R' and l_discount > 0.09")
-    side = lambda p, c: token_index(F.concat(F.lit(p), F.col(c).cast("string")))
-    return graph.components(rows.select(side("o", "l_orderkey").alias("a"), side("p", "l_partkey").alias("b")))
-
-
 @query("components_lineitem")
 def components_lineitem(spark, sf):
-    """Components of the graph between all orders and parts; the SQL of ``components`` takes a part of it."""
+    """Components of the graph between all orders and parts (recursive SQL is quadratic on it: tests hold it against brute force)."""
     from coaccess.functions.hashing import token_index
 
     side = lambda p, c: token_index(F.concat(F.lit(p), F.col(c).cast("string")))
@@ -315,11 +302,8 @@ def _threads_sql(name: str, key: str = "idx") -> str:
 
 def requests_by_threads(spark, sf, name: str, index_map=None) -> DataFrame:
     cells, labels = WORKLOADS[name](spark, sf)
-    cells, out = cut(cells), None
-    for t in (1, 2, 4, 8, 16):
-        one = access.request_ladder(access.uses(cells, schedule(labels, 16, t), index_map)).withColumn("threads", F.lit(t))
-        out = one if out is None else out.unionByName(one)
-    return out.select("threads", *[c for c in out.columns if c != "threads"])
+    threads = (1, 2, 4, 8, 16)
+    return access.ladder_by_threads(access.uses(cells, schedule(labels, 16, 1), index_map), threads)
 
 
 @query("requests_by_threads", _threads_sql("text"))
@@ -332,6 +316,44 @@ def requests_basket(spark, sf):
     return requests_by_threads(spark, sf, "basket", page_map(spark))
 
 
+_KEYED = f"keyed AS MATERIALIZED (SELECT c.ex_id, c.idx, coalesce(m.key, c.idx) AS key FROM cells AS c LEFT JOIN map{ROUNDS} AS m ON c.idx = m.idx)"
+
+
+def _learned_threads_sql() -> str:
+    """The greedy map of the rounds in SQL, then the ladder for each number of workers."""
+    plan = plan_sql(16, 1)
+    head = rounds_sql(ROUNDS) + f", {_KEYED}, {plan}, u AS MATERIALIZED (SELECT keyed.ex_id, key, batch FROM keyed JOIN plan ON keyed.ex_id = plan.ex_id)"
+    head += ", per AS MATERIALIZED (SELECT batch, key, count(*) AS nnz, count(DISTINCT ex_id) AS ex FROM u GROUP BY 1, 2), t AS (SELECT unnest([1, 2, 4, 8, 16]) AS threads)"
+    head += ", w AS (SELECT threads, batch // threads AS wave, key, sum(nnz) AS nnz, sum(ex) AS ex, count(*) AS d FROM per, t GROUP BY 1, 2, 3)"
+    return head + """ SELECT CAST(threads AS INTEGER) AS threads, CAST(sum(nnz) AS BIGINT) AS naive, CAST(sum(ex) AS BIGINT) AS composite, CAST(sum(d) AS BIGINT) AS directory, count(*) AS shared,
+ CAST(sum(d) AS BIGINT) AS refreshes, CAST(sum(d - 1) AS BIGINT) AS useful_pushes, max(d) AS max_contention, round(avg(d), 6) AS avg_contention FROM w GROUP BY threads"""
+
+
+@query("requests_by_threads_learned", _learned_threads_sql())
+def requests_learned(spark, sf):
+    """Requests against workers under the map that the greedy search has learned."""
+    return requests_by_threads(spark, sf, "text", partition.greedy_local(kept_cells(spark, sf), RHO)[0])
+
+
+@query("reduced_requests_learned", rounds_sql(ROUNDS) + f""", {_KEYED}, e AS (SELECT ex_id, count(*) AS n, count(DISTINCT key) AS k FROM keyed GROUP BY ex_id)
+ SELECT CAST(sum(n) AS BIGINT) AS nnz, CAST(sum(k) AS BIGINT) AS composite, CAST(sum(n - k) AS BIGINT) AS reduced FROM e""")
+def reduced_requests_learned(spark, sf):
+    return measure.reduced_requests(WORKLOADS["text"](spark, sf)[0], partition.greedy_local(kept_cells(spark, sf), RHO)[0])
+
+
+@query("reduced_requests_by_k")
+def reduced_requests_by_k(spark, sf):
+    """Requests saved on two workloads for K in 0, 100, 500, 1000; nothing is saved at 0, and skewed data gains more."""
+    out = None
+    for name in ("text", "basket"):
+        cells = cut(WORKLOADS[name](spark, sf)[0])
+        for k in (0, 100, 500, 1000):
+            found = partition.build_index_map(cells, k, 0.01, RHO, "exact")[0]
+            one = measure.reduced_requests(cells, found).select(F.lit(name).alias("workload"), F.lit(k).alias("k"), "nnz", "composite", "reduced")
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query("reduced_requests", f"""WITH {DUCK['basket']}, e AS (SELECT ex_id, count(*) AS n, count(DISTINCT {_PAGE}) AS k FROM cells GROUP BY ex_id)
  SELECT CAST(sum(n) AS BIGINT) AS nnz, CAST(sum(k) AS BIGINT) AS composite, CAST(sum(n - k) AS BIGINT) AS reduced FROM e""")
 def reduced_requests(spark, sf):
@@ -383,7 +405,31 @@ def serial_dot_join_requests(spark, sf):
     return access.serial_dot_join(WORKLOADS["basket"](spark, sf)[0], 8, 16)
 
 
-@query("cache_misses")
+_CAPACITIES, _SHARDS = (0.008, 0.08, 0.83), 4
+
+
+def _cache_sql() -> str:
+    """Misses by reuse distance in each shard: a request misses if as many other keys came since its key's last use as the shard holds."""
+    orders = {"per_index": ("SELECT DISTINCT wave, rn, worker, key FROM uses", "wave, rn, key"), "local_batch": ("SELECT DISTINCT wave, batch, worker, key FROM uses", "wave, batch, key")}
+    orders |= {"directory": ("SELECT DISTINCT wave, batch, worker, key FROM uses", "wave, key, batch"), "shared": ("SELECT DISTINCT wave, key FROM uses", "wave, key")}
+    parts = [f"WITH {DUCK['basket']}, {plan_sql(16, 16)}, uses AS MATERIALIZED (SELECT *, idx AS key FROM cells JOIN plan USING (ex_id)), b AS MATERIALIZED (SELECT count(DISTINCT idx) * 12 AS bytes FROM cells)"]
+    for p, (rows, order) in orders.items():
+        parts.append(
+            f"""r_{p} AS MATERIALIZED (SELECT s, key, i, lag(i) OVER (PARTITION BY key ORDER BY i) AS before, lead(i) OVER (PARTITION BY key ORDER BY i) AS after
+ FROM (SELECT key % {_SHARDS} AS s, key, row_number() OVER (PARTITION BY key % {_SHARDS} ORDER BY {order}) AS i FROM ({rows}) AS q) AS z),
+ d_{p} AS MATERIALIZED (SELECT a.s, a.i, any_value(a.before) AS before, count(x.i) AS d FROM r_{p} AS a LEFT JOIN r_{p} AS x ON x.s = a.s AND x.i > a.before AND x.i < a.i AND (x.after IS NULL OR x.after > a.i) GROUP BY a.s, a.i)"""
+        )
+    parts[1:] = [", ".join(parts[1:])]
+    each = [
+        f"SELECT '{p}' AS policy, CAST(floor(bytes * {f}) AS INTEGER) AS capacity, count(*) FILTER (WHERE NOT missed) AS hits, count(*) FILTER (WHERE missed) AS misses, 11.0::DOUBLE * count(*) FILTER (WHERE missed) AS secs"
+        f" FROM (SELECT bytes, before IS NULL OR d >= CAST(floor(bytes * {f}) AS BIGINT) // {_SHARDS} // 12 AS missed FROM d_{p}, b) AS m GROUP BY bytes"
+        for p in orders
+        for f in _CAPACITIES
+    ]
+    return ", ".join(parts) + " " + " UNION ALL ".join(each)
+
+
+@query("cache_misses", _cache_sql())
 def cache_misses(spark, sf):
     """LRU misses of the whole trace for caches of 0.8, 8 and 83 percent of the model, per-index against shared."""
     cells, labels = WORKLOADS["basket"](spark, sf)
@@ -393,11 +439,17 @@ def cache_misses(spark, sf):
     out = None
     for policy in ("per_index", "local_batch", "directory", "shared"):
         requests = cut(access.trace(rows, sizes, policy))
-        one = measure.cache_sweep(requests, [int(bytes_ * f) for f in (0.008, 0.08, 0.83)], shards=4).withColumn("policy", F.lit(policy))
+        one = measure.cache_sweep(requests, [int(bytes_ * f) for f in _CAPACITIES], shards=_SHARDS).withColumn("policy", F.lit(policy))
         out = one if out is None else out.unionByName(one)
     return out
 
 
+@query("policy_times")
+def policy_times(spark, sf):
+    """Simulated time of an epoch under each way to organise concurrent access, behind a barrier after each wave or not."""
+    return measure.policy_times(*WORKLOADS["basket"](spark, sf), page_map(spark))
+
+
 def _scheme_sql(name: str, key: str) -> str:
     return f"""SELECT '{name}' AS scheme, (SELECT count(*) FROM (SELECT DISTINCT ex_id, {key} AS key FROM cells) AS q) AS gets,
  CAST((SELECT sum({RHO} + s) FROM (SELECT DISTINCT ex_id, {key} AS key FROM cells) AS q JOIN (SELECT {key} AS key, count(DISTINCT idx) AS s FROM cells GROUP BY 1) AS z USING (key)) AS DOUBLE) AS cost,
@@ -465,16 +517,10 @@ def _gd_sql(task: str) -> str:
     return f"WITH {DUCK['text']}, {plan_sql(64, 4)}, {_ZERO}, " + ", ".join(step_sql(i, task, ALPHA) for i in (1, 2, 3)) + " SELECT idx, round(w, 6) + 0.0 AS w FROM v3"
 
 
-def _waves_sql(task: str) -> str:
-    return f"WITH {DUCK['text']}, {plan_sql(64, 4)}, {_ZERO}, " + ", ".join(step_sql(i, task, ALPHA, f"wave = {i - 1}") for i in (1, 2)) + " SELECT idx, round(w, 6) + 0.0 AS w FROM v2"
-
-
-def _two_waves(spark, sf, task, step=train.wave_step):
-    cells, labels = WORKLOADS["text"](spark, sf)
-    cells, plan, model = cut(cells), cut(schedule(labels, 64, 4)), train.empty_model(cells)
-    for wave in (0, 1):
-        model = cut(step(cells, labels, plan, model, task, ALPHA, wave))
-    return model.select("idx", R6(F.col("w")).alias("w"))
+def _waves_sql(task: str, batch: int, workers: int, waves: int, name: str = "text") -> str:
+    """Every wave of an epoch, unrolled; a wave beyond the last changes nothing. ``waves`` covers sf0.01."""
+    steps = ", ".join(step_sql(i, task, ALPHA, f"wave = {i - 1}") for i in range(1, waves + 1))
+    return f"WITH {DUCK[name]}, {plan_sql(batch, workers)}, {_ZERO}, {steps} SELECT idx, round(w, 6) + 0.0 AS w FROM v{waves}"
 
 
 for _task in ("svm", "lr"):
@@ -484,12 +530,10 @@ for _task in ("svm", "lr"):
         return train.fit_gd(cut(cells), labels, task, 3, ALPHA).select("idx", R6(F.col("w")).alias("w"))
 
     query(f"gd_{_task}_3steps", _gd_sql(_task))(_gd)
-    query(f"wave_{_task}_2waves", _waves_sql(_task))(lambda spark, sf, task=_task: _two_waves(spark, sf, task))
-query("wave_svm_2waves_in_memory", _waves_sql("svm"))(lambda spark, sf: _two_waves(spark, sf, "svm", train.in_memory_wave))
 
 
 def one_epoch(cells, labels, batch_size, workers, task, step=train.wave_step) -> DataFrame:
-    """Model after every wave of an epoch, so after every example; the queries of two waves see the first ones."""
+    """Model after every wave of an epoch, so after every example."""
     cells, labels = cut(cells), cut(labels)
     plan, model = cut(schedule(labels, batch_size, workers)), train.empty_model(cells)
     last = plan.agg(F.max("wave")).first()[0]
@@ -498,16 +542,30 @@ def one_epoch(cells, labels, batch_size, workers, task, step=train.wave_step) ->
     return model.select("idx", R6(F.col("w")).alias("w"))
 
 
-query("wave_svm_epoch")(lambda spark, sf: one_epoch(*WORKLOADS["text"](spark, sf), 64, 4, "svm"))
-query("wave_lr_epoch")(lambda spark, sf: one_epoch(*WORKLOADS["text"](spark, sf), 64, 4, "lr"))
-query("wave_svm_epoch_in_memory")(lambda spark, sf: one_epoch(*WORKLOADS["text"](spark, sf), 64, 4, "svm", train.in_memory_wave))
+def stored_epoch(spark, sf, task: str, method: str, **flags) -> DataFrame:
+    """The same on the store: the model of a trainer after one epoch, read back from its table."""
+    cells, labels = (cut(x) for x in WORKLOADS["text"](spark, sf))
+    index_map = page_groups(cells) if method == "co_access" else None
+    fitted = train.CoAccessTrainer(task=task, method=method, workers=4, batch_size=64, epochs=1, **flags).fit(cells, labels, index_map, evaluate=False)
+    return fitted.model.select("idx", R6(F.col("w")).alias("w")).where("w != 0")
 
 
-@query("stale_overwrite_epoch")
-def stale_overwrite_epoch(spark, sf):
-    """The ablation over every wave of an epoch."""
-    pages = page_map(spark)
-    return one_epoch(*WORKLOADS["basket"](spark, sf), 1024, 4, "svm", lambda *wave: train.stale_wave_step(*wave, pages))
+def page_groups(cells: DataFrame) -> DataFrame:
+    """A map for 60-bit indices: the K most frequent ones in pairs by rank."""
+    from pyspark.sql import Window
+
+    ranked = stats.top_k_exact(cells, 100).withColumn("r", F.row_number().over(Window.orderBy(F.desc("n"), "idx")) - 1)  # K rows
+    return ranked.select("idx", F.min("idx").over(Window.partitionBy(F.floor(F.col("r") / 2))).alias("key"))
+
+
+_EPOCH = {t: _waves_sql(t, 64, 4, 4) for t in ("svm", "lr")}
+query("wave_svm_epoch", _EPOCH["svm"])(lambda spark, sf: one_epoch(*WORKLOADS["text"](spark, sf), 64, 4, "svm"))
+query("wave_lr_epoch", _EPOCH["lr"])(lambda spark, sf: one_epoch(*WORKLOADS["text"](spark, sf), 64, 4, "lr"))
+query("wave_svm_epoch_in_memory", _EPOCH["svm"])(lambda spark, sf: one_epoch(*WORKLOADS["text"](spark, sf), 64, 4, "svm", train.in_memory_wave))
+query("wave_svm_epoch_co_access", _EPOCH["svm"] + " WHERE round(w, 6) <> 0")(lambda spark, sf: stored_epoch(spark, sf, "svm", "co_access"))
+query("wave_lr_epoch_co_access", _EPOCH["lr"] + " WHERE round(w, 6) <> 0")(lambda spark, sf: stored_epoch(spark, sf, "lr", "co_access"))
+query("wave_svm_epoch_unshared", _EPOCH["svm"] + " WHERE round(w, 6) <> 0")(lambda spark, sf: stored_epoch(spark, sf, "svm", "co_access", share=False))
+query("wave_svm_epoch_per_index", _EPOCH["svm"] + " WHERE round(w, 6) <> 0")(lambda spark, sf: stored_epoch(spark, sf, "svm", "per_index"))
 
 
 def _stale_sql(i: int) -> str:
@@ -518,13 +576,11 @@ def _stale_sql(i: int) -> str:
  v{i} AS MATERIALIZED (SELECT coalesce(a.idx, b.idx) AS idx, coalesce(a.w, 0.0) + coalesce(b.w, 0.0) AS w FROM v{i - 1} AS a FULL JOIN g{i} AS b ON a.idx = b.idx)"""
 
 
-@query("stale_overwrite_ablation", f"WITH {DUCK['basket']}, {plan_sql(1024, 4)}, {_ZERO}, {_stale_sql(1)}, {_stale_sql(2)} SELECT idx, round(w, 6) + 0.0 AS w FROM v2")
-def stale_overwrite(spark, sf):
-    cells, labels = WORKLOADS["basket"](spark, sf)
-    cells, plan, model = cut(cells), cut(schedule(labels, 1024, 4)), train.empty_model(cells)
-    for wave in (0, 1):
-        model = cut(train.stale_wave_step(cells, labels, plan, model, "svm", ALPHA, wave, page_map(spark)))
-    return model.select("idx", R6(F.col("w")).alias("w"))
+@query("stale_overwrite_epoch", f"WITH {DUCK['basket']}, {plan_sql(1024, 4)}, {_ZERO}, " + ", ".join(_stale_sql(i) for i in range(1, 5)) + " SELECT idx, round(w, 6) + 0.0 AS w FROM v4")
+def stale_overwrite_epoch(spark, sf):
+    """The ablation over every wave of an epoch."""
+    pages = page_map(spark)
+    return one_epoch(*WORKLOADS["basket"](spark, sf), 1024, 4, "svm", lambda *wave: train.stale_wave_step(*wave, pages))
 
 
 @query("averaging_1epoch", f"""WITH {DUCK['text']}, {plan_sql(1, 4)}, g AS (SELECT worker, idx, sum(CASE WHEN 0 < 1 THEN -label ELSE 0 END * val) AS g FROM cells JOIN labels USING (ex_id) JOIN plan USING (ex_id) GROUP BY 1, 2)
@@ -534,6 +590,26 @@ def averaging_1epoch(spark, sf):
     return train.fit_averaging(cells, labels, "svm", 4, 1, ALPHA).select("idx", R6(F.col("w")).alias("w"))
 
 
+def _averaging_sql(epochs: int) -> str:
+    """Local models of four workers, averaged after each epoch; an index that a worker lacks counts with the value before."""
+    steps = []
+    for i in range(1, epochs + 1):
+        steps.append(
+            f"""{plan_sql(1, 4, name=f'p{i}', epoch=i - 1)}, d{i} AS MATERIALIZED (SELECT ex_id, sum(val * coalesce(w, 0.0)) AS dot FROM cells LEFT JOIN v{i - 1} USING (idx) GROUP BY ex_id),
+ c{i} AS MATERIALIZED (SELECT ex_id, worker, {duck_coefficient('svm')} AS c FROM d{i} JOIN labels USING (ex_id) JOIN p{i} USING (ex_id)),
+ g{i} AS MATERIALIZED (SELECT idx, {-ALPHA / 4!r} * sum(c * val) AS w FROM cells JOIN c{i} USING (ex_id) WHERE c <> 0 GROUP BY idx),
+ v{i} AS MATERIALIZED (SELECT coalesce(a.idx, b.idx) AS idx, coalesce(a.w, 0.0) + coalesce(b.w, 0.0) AS w FROM v{i - 1} AS a FULL JOIN g{i} AS b ON a.idx = b.idx)"""
+        )
+    return f"WITH {DUCK['text']}, {_ZERO}, " + ", ".join(steps) + f" SELECT idx, round(w, 6) + 0.0 AS w FROM v{epochs}"
+
+
+@query("averaging_3epochs", _averaging_sql(3))
+def averaging_3epochs(spark, sf):
+    cells, labels = (cut(x) for x in WORKLOADS["text"](spark, sf))
+    fitted = train.CoAccessTrainer(method="averaging", workers=4, epochs=3).fit(cells, labels, evaluate=False)
+    return fitted.model.select("idx", R6(F.col("w")).alias("w"))
+
+
 # ---- factor model ---------------------------------------------------------------------------------
 
 _RATINGS = "t AS MATERIALIZED (SELECT user_id AS row_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS col_id, avg(value) / 50 AS rating FROM events GROUP BY 1, 2)"
@@ -563,6 +639,42 @@ def factor_step(spark, sf):
     return flat(left, "L").unionByName(flat(right, "R")).select("side", "id", "k", R6(F.col("w")).alias("w"))
 
 
+def _factor_waves_sql(waves: int) -> str:
+    """Every wave of an epoch of 4096 ratings each (two at sf0.01), unrolled."""
+    parts = [f"o AS MATERIALIZED (SELECT *, {duck_int("row_id || '|' || col_id || '|42|0'")} % CAST(ceil((SELECT count(*) FROM t) / 4096.0) AS BIGINT) AS wave FROM t)", "L0 AS MATERIALIZED (SELECT * FROM L)", "R0 AS MATERIALIZED (SELECT * FROM R)"]
+    for i in range(1, waves + 1):
+        l, r = f"L{i - 1}", f"R{i - 1}"
+        parts.append(f"e{i} AS MATERIALIZED (SELECT row_id, col_id, sum({l}.v * {r}.v) - any_value(rating) AS e FROM o JOIN {l} ON {l}.id = row_id JOIN {r} ON {r}.id = col_id AND {r}.k = {l}.k WHERE wave = {i - 1} GROUP BY 1, 2)")
+        for side, own, other, key, far in (("L", l, r, "row_id", "col_id"), ("R", r, l, "col_id", "row_id")):
+            g = f"SELECT {key} AS id, x.k, sum(e * x.v) AS g FROM e{i} JOIN {other} AS x ON x.id = {far} GROUP BY 1, 2"
+            parts.append(f"{side}{i} AS MATERIALIZED (SELECT a.id, a.k, a.v - 0.015625 * coalesce(g, 0.0) AS v FROM {own} AS a LEFT JOIN ({g}) AS q ON a.id = q.id AND a.k = q.k)")
+    sides = " UNION ALL ".join(f"SELECT '{s}' AS side, id, CAST(k AS INTEGER) AS k, round(v, 6) + 0.0 AS w FROM {s}{waves}" for s in "LR")
+    return f"WITH {_RATINGS}, {_side('L', 'row_id')}, {_side('R', 'col_id')}, " + ", ".join(parts) + " " + sides
+
+
+def factor_epoch(spark, sf, method: str) -> DataFrame:
+    trainer = train.CoAccessTrainer(task="factor", method=method, rank=4, workers=8, batch_size=512, epochs=1, step=lambda k: 1 / 64)
+    model = trainer.fit(workloads.d_ratings(spark, sf), evaluate=False).model
+    return model.select("side", "id", F.posexplode("f").alias("k", "w")).select("side", "id", "k", R6(F.col("w")).alias("w"))
+
+
+query("factor_epoch_co_access", _factor_waves_sql(2))(lambda spark, sf: factor_epoch(spark, sf, "co_access"))
+query("factor_epoch_per_index", _factor_waves_sql(2))(lambda spark, sf: factor_epoch(spark, sf, "per_index"))
+
+
+@query("factor_requests_by_threads", f"""WITH {_RATINGS}, n AS (SELECT unnest([1, 2, 4, 8, 16]) AS threads),
+ o AS (SELECT threads, row_id, col_id, {duck_int("row_id || '|' || col_id || '|42|0'")} % CAST(ceil((SELECT count(*) FROM t) / (64.0 * threads)) AS BIGINT) AS wave FROM t, n),
+ p AS (SELECT threads, wave, count(*) AS n, count(DISTINCT row_id) AS r, count(DISTINCT col_id) AS c FROM o GROUP BY 1, 2)
+ SELECT CAST(threads AS INTEGER) AS threads, CAST(sum(n) * 2000 AS BIGINT) AS per_index, CAST(sum(n) * 2 AS BIGINT) AS composite, CAST(sum(r + c) AS BIGINT) AS shared FROM p GROUP BY threads""")
+def factor_requests_by_threads(spark, sf):
+    """Store calls for an epoch of ratings at rank 1000: the baseline stays, composite keys need two a rating, sharing falls with the workers."""
+    ratings, out = cut(workloads.d_ratings(spark, sf)), None
+    for t in (1, 2, 4, 8, 16):
+        one = factor.factor_requests(factor.rating_order(ratings, 64 * t), 1000).select(F.lit(t).alias("threads"), "per_index", "composite", "shared")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query("factor_requests", f"""WITH {_RATINGS}, o AS (SELECT *, {duck_int("row_id || '|' || col_id || '|42|0'")} % CAST(ceil((SELECT count(*) FROM t) / 512.0) AS BIGINT) AS wave FROM t),
  p AS (SELECT wave, count(*) AS n, count(DISTINCT row_id) AS r, count(DISTINCT col_id) AS c FROM o GROUP BY wave)
  SELECT CAST(sum(n) * 2000 AS BIGINT) AS per_index, CAST(sum(n) * 2 AS BIGINT) AS composite, CAST(sum(r + c) AS BIGINT) AS shared FROM p""")
@@ -623,13 +735,29 @@ def uda_count_min_total(spark, sf):
     return found.groupBy("row").agg(F.sum("n").alias("total"))
 
 
-@query("flagship_training")
+def _flagship_sql(waves: int) -> str:
+    """Learned map, every wave of the epoch, and the store calls of both methods (``waves`` covers sf0.01)."""
+    steps = ", ".join(step_sql(i, "svm", ALPHA, f"wave = {i - 1}") for i in range(1, waves + 1))
+    used = f"SELECT k.ex_id, k.idx, k.key, batch, wave FROM keyed AS k JOIN plan ON k.ex_id = plan.ex_id"
+    hit = " UNION ALL ".join(f"SELECT ex_id FROM c{i} WHERE c <> 0" for i in range(1, waves + 1))
+    return (
+        rounds_sql(ROUNDS) + f""", {_KEYED}, {plan_sql(64, 8)}, {_ZERO}, {steps}, u AS MATERIALIZED ({used}), h AS MATERIALIZED ({hit}),
+ f AS (SELECT ex_id, sum(val * coalesce(w, 0.0)) AS dot FROM cells LEFT JOIN v{waves} USING (idx) GROUP BY ex_id),
+ l AS (SELECT round(sum({duck_loss('svm', 'coalesce(dot, 0.0)')}), 6) AS loss FROM labels LEFT JOIN f USING (ex_id)),
+ p AS (SELECT count(DISTINCT batch || '|' || idx) AS by_index, count(DISTINCT batch || '|' || key) AS by_key FROM u WHERE ex_id IN (SELECT ex_id FROM h)),
+ a AS (SELECT count(*) AS nnz, count(DISTINCT wave || '|' || key) AS shared, count(DISTINCT batch || '|' || key) AS directory FROM u)
+ SELECT 'per_index' AS method, loss, nnz AS gets, 0::BIGINT AS refreshes, by_index AS puts, 0::BIGINT AS pushes FROM l, p, a
+ UNION ALL SELECT 'co_access', loss, shared, by_key, by_key, directory - shared FROM l, p, a"""
+    )
+
+
+@query("flagship_training", _flagship_sql(2))
 def flagship_training(spark, sf):
-    """Both methods, same losses, different requests: two epochs of the support vector machine on the text workload."""
-    cells, labels = WORKLOADS["text"](spark, sf)
-    cells, labels = cut(cells), cut(labels)
-    index_map, out = partition.build_index_map(cells, 100, 1.0, RHO, "exact")[0], None
+    """Both methods on their stores: the same loss, and the store calls that each has made in an epoch of the text workload."""
+    cells, labels = (cut(x) for x in WORKLOADS["text"](spark, sf))
+    index_map, out = partition.greedy_local(cut(stats.prune(cells, stats.top_k_exact(cells, K))), RHO)[0], None
     for method in ("per_index", "co_access"):
-        fitted = train.CoAccessTrainer(task="svm", method=method, workers=8, batch_size=256, epochs=2).fit(cells, labels, index_map)
-        out = fitted.metrics if out is None else out.unionByName(fitted.metrics)
+        metrics = train.CoAccessTrainer(task="svm", method=method, workers=8, batch_size=64, epochs=1).fit(cells, labels, index_map).metrics
+        one = metrics.select("method", R6(F.col("loss")).alias("loss"), "gets", "refreshes", "puts", "pushes")
+        out = one if out is None else out.unionByName(one)
     return out
