@@ -4,15 +4,20 @@ A text becomes a row of tokens (runs of up to 16 non-space characters; ideograph
 runs of ``K`` tokens, and the j-th occurrence of a k-mer is numbered j. The pair (k-mer, j) is hashed; the hash
 deals it to one of ``BINS`` bins. Of each bin the ``KEPT`` smallest are taken, put back into text order, and
 their tuple is hashed. Texts agree in a bin when they chose the same k-mers *in the same order*, so the share of
-agreeing bins falls with edit distance, also for mere moves that leave the set of k-mers alone, as far as bins
-hold two k-mers: in a text of fewer than about 100 tokens most hold one and carry no order (figures in the README).
+agreeing bins falls with edit distance, also for mere moves that leave the set of k-mers alone.
+
+A short text would leave bins with one k-mer or none, which carry no order. So its pairs are dealt again in
+further rounds, by other hashes, until there are about ``FULL`` elements; in a bin every element of a round comes
+before those of later rounds, so rounds only fill what is open, and a long text, whose first round fills all
+bins, is not changed by them.
 
 Everything is a sort or a linear pass over one array, so the work is n log n in the text; no row is exploded.
 
 Defined results: a null text counts as empty; a text without tokens has the empty fingerprint; two empty
 fingerprints have likeness 1, an empty and another one 0; a text shorter than K tokens is one k-mer; equal
-texts have equal fingerprints; an empty table gives an empty table. Order among tokens is exact up to 2^23
-tokens of one text, later ones count as equally far.
+texts have equal fingerprints, so repeated rows do; rows with null id come first in the order of ids, and rows
+that share an id follow each other by text; other columns, clashing names included, are not carried; an empty
+table gives an empty table. Positions are exact up to 2^29 tokens, more than a row's array can hold.
 """
 
 from __future__ import annotations
@@ -24,10 +29,11 @@ from pyspark.sql import functions as F
 
 from coaccess.llm.common import load
 
-K, BINS, KEPT = 2, 64, 2
-#: Bits: position in the text, hash of a k-mer (its top bits are the bin), bin, tuple hash in a signature entry.
-POS, HASH, BIN, TUPLE = 23, 40, 6, 26
-REST = HASH - BIN
+K, BINS, KEPT, FULL = 2, 64, 2, 256
+#: Bits: a k-mer's hash; an element is its bin, then round and hash, then its position, 63 in all. Texts of
+#: LONG_FROM tokens or more have one round and give the bits of the round to the position.
+KMER, BIN, ROUND, REST, SHORT, LONG, TUPLE = 34, 6, 6, 28, 23, 29, 26
+LONG_FROM, AT = 1 << SHORT, 63 - BIN
 TOKEN = r"\p{IsHan}|[^\s\p{IsHan}]{1,16}"
 
 
@@ -37,17 +43,16 @@ def low(bits: int) -> int:
 
 def fingerprint(df: DataFrame, text: str, out: str) -> DataFrame:
     """``df`` with the signature of ``text`` as ``out array<bigint>``: one entry (bin, tuple hash) for each bin in use."""
-    t, s, e, q = (f"_{out}_{x}" for x in ("tokens", "sorted", "starts", "chosen"))
-    temporary = [t, s, e, f"_{out}_ranked", q]
+    t, s, e, p, r, q = (f"_{out}_{x}" for x in ("tokens", "sorted", "starts", "width", "ranked", "chosen"))
     df = df.withColumn(t, F.regexp_extract_all(F.coalesce(F.col(text), F.lit("")), F.lit(TOKEN), F.lit(0)))
+    df = df.withColumn(p, F.expr(f"case when size({t}) >= {LONG_FROM} then {LONG} else {SHORT} end"))  # bits of a position
     kmer = "xxhash64(" + ", ".join(["x"] + [f"{t}[i + {j}]" for j in range(1, K)]) + ")"
-    place = f"least(cast(i as bigint), {low(POS)}L)"
     df = df.withColumn(
         s,
         F.expr(
             f"""sort_array(case when size({t}) = 0 then cast(array() as array<bigint>)
-            when size({t}) < {K} then array(shiftleft(xxhash64(array_join({t}, ' ')) & {low(HASH)}L, {POS}))
-            else transform(slice({t}, 1, size({t}) - {K - 1}), (x, i) -> shiftleft({kmer} & {low(HASH)}L, {POS}) | {place}) end)"""
+            when size({t}) < {K} then array(shiftleft(xxhash64(array_join({t}, ' ')) & {low(KMER)}L, {p}))
+            else transform(slice({t}, 1, size({t}) - {K - 1}), (x, i) -> shiftleft({kmer} & {low(KMER)}L, {p}) | cast(i as bigint)) end)"""
         ),
     )
     # runs of one k-mer in the sorted array give the occurrence numbers 1, 2, ...
@@ -55,24 +60,33 @@ def fingerprint(df: DataFrame, text: str, out: str) -> DataFrame:
         e,
         F.expr(
             f"""case when size({s}) = 0 then cast(array() as array<int>)
-            else filter(sequence(0, size({s}) - 1), i -> i = 0 or shiftright({s}[i], {POS}) != shiftright({s}[greatest(i - 1, 0)], {POS})) end"""
+            else filter(sequence(0, size({s}) - 1), i -> i = 0 or shiftright({s}[i], {p}) != shiftright({s}[greatest(i - 1, 0)], {p})) end"""
         ),
     )
     numbers = f"flatten(transform(zip_with({e}, concat(slice({e}, 2, size({e})), array(size({s}))), (a, b) -> b - a), c -> sequence(1, greatest(c, 1))))"
-    element = f"shiftleft(xxhash64(shiftright(x, {POS}), o) & {low(HASH)}L, {POS}) | (x & {low(POS)}L)"
+    place = f"x & (shiftleft(1L, {p}) - 1L)"
+
+    def element(number: str) -> str:
+        h = f"xxhash64(shiftright(x, {p}), o{number})"
+        rest = f"{h} & {low(REST)}L" + (f" | shiftleft(cast(n as bigint), {REST})" if number else "")
+        return f"shiftleft(shiftright({h}, {REST}) & {low(BIN)}L, {AT}) | shiftleft({rest}, {p}) | ({place})"
+
+    once = f"zip_with({s}, {numbers}, (x, o) -> {element('')})"
+    # enough rounds for FULL elements: a power of two, so that texts of like lengths have the same
+    again = f"cast(least({1 << ROUND}, power(2, ceil(log2({FULL} / size({s}))))) as int)"
+    rounds = f"flatten(transform(sequence(1, {again} - 1), n -> zip_with({s}, {numbers}, (x, o) -> {element(', n')})))"
     df = df.withColumn(
-        f"_{out}_ranked",
-        F.expr(f"case when size({s}) = 0 then {s} else sort_array(zip_with({s}, {numbers}, (x, o) -> {element})) end"),
+        r, F.expr(f"case when size({s}) = 0 then {s} when size({s}) >= {FULL} then sort_array({once}) else sort_array(concat({once}, {rounds})) end")
     )
-    r, bin_of = f"_{out}_ranked", f"{POS + REST}"
-    smallest = f"filter({r}, (x, i) -> i < {KEPT} or shiftright(x, {bin_of}) != shiftright({r}[greatest(i - {KEPT}, 0)], {bin_of}))"
-    in_order = f"(shiftleft(shiftright(x, {bin_of}), {bin_of})) | shiftleft(x & {low(POS)}L, {REST}) | (shiftright(x, {POS}) & {low(REST)}L)"
+    smallest = f"filter({r}, (x, i) -> i < {KEPT} or shiftright(x, {AT}) != shiftright({r}[greatest(i - {KEPT}, 0)], {AT}))"
+    # bin, then position, then what was chosen
+    in_order = f"shiftleft(shiftright(x, {AT}), {AT}) | shiftleft({place}, {AT} - {p}) | (shiftright(x, {p}) & (shiftleft(1L, {AT} - {p}) - 1L))"
     df = df.withColumn(q, F.expr(f"sort_array(transform({smallest}, x -> {in_order}))"))
-    members = f"transform(filter(slice({q}, i + 1, {KEPT}), y -> shiftright(y, {bin_of}) = shiftright(x, {bin_of})), y -> y & {low(REST)}L)"
-    entry = f"shiftleft(shiftright(x, {bin_of}), {TUPLE}) | (xxhash64({members}) & {low(TUPLE)}L)"
-    first = f"i = 0 or shiftright(x, {bin_of}) != shiftright({q}[greatest(i - 1, 0)], {bin_of})"
+    members = f"transform(filter(slice({q}, i + 1, {KEPT}), y -> shiftright(y, {AT}) = shiftright(x, {AT})), y -> y & (shiftleft(1L, {AT} - {p}) - 1L))"
+    entry = f"shiftleft(shiftright(x, {AT}), {TUPLE}) | (xxhash64({members}) & {low(TUPLE)}L)"
+    first = f"i = 0 or shiftright(x, {AT}) != shiftright({q}[greatest(i - 1, 0)], {AT})"
     df = df.withColumn(out, F.expr(f"filter(transform({q}, (x, i) -> case when {first} then {entry} end), v -> v is not null)"))
-    return df.drop(*temporary)
+    return df.drop(t, s, e, p, r, q)
 
 
 def as_text(signature: str) -> Column:

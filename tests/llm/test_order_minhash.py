@@ -1,4 +1,5 @@
 import hashlib
+import math
 import re
 from collections import Counter
 
@@ -26,15 +27,19 @@ def brute(text):
         kmers = [spark_hash(" ".join(tokens))]
     else:
         kmers = [spark_hash(*tokens[i : i + om.K]) for i in range(len(tokens) - om.K + 1)]
-    mask, seen, bins = (1 << om.HASH) - 1, Counter(), {}
-    for pos, k in enumerate(k & mask for k in kmers):
+    low, seen, bins = (lambda n: (1 << n) - 1), Counter(), {}
+    rounds = 1 if len(kmers) >= om.FULL else min(64, 2 ** math.ceil(math.log2(om.FULL / len(kmers))))
+    for pos, k in enumerate(k & low(om.KMER) for k in kmers):
         seen[k] += 1
-        h = xxhash.xxh64_intdigest(seen[k].to_bytes(4, "little"), spark_hash(k)) & mask
-        bins.setdefault(h >> om.REST, []).append((h & ((1 << om.REST) - 1), pos))
+        for n in range(rounds):
+            h = xxhash.xxh64_intdigest(seen[k].to_bytes(4, "little"), spark_hash(k))
+            if n:
+                h = xxhash.xxh64_intdigest(n.to_bytes(4, "little"), h)
+            bins.setdefault(h >> om.REST & low(om.BIN), []).append((n << om.REST | h & low(om.REST), pos))
     out = []
     for b in sorted(bins):
-        chosen = sorted(sorted(bins[b])[: om.KEPT], key=lambda c: c[1])
-        out.append(b << om.TUPLE | spark_hash([c[0] for c in chosen]) & ((1 << om.TUPLE) - 1))
+        chosen = sorted(sorted(bins[b])[: om.KEPT], key=lambda c: (c[1], c[0]))
+        out.append(b << om.TUPLE | spark_hash([c[0] for c in chosen]) & low(om.TUPLE))
     return out
 
 
@@ -73,6 +78,37 @@ def test_order_matters(spark):
     assert near < 0.8  # nearly the same set of pairs, in another order
 
 
+def test_moves_in_short_texts_are_seen(spark):
+    """Halves swapped in texts of 20, 50 and 100 tokens: nearly the same set of pairs, in another order."""
+    rows, names = [], {}
+    for n in (20, 50, 100):
+        for trial in range(10):
+            words = [f"w{trial}x{i}" for i in range(n)]
+            for text in (words, words[n // 2 :] + words[: n // 2]):
+                names[len(rows)] = (n, trial)
+                rows.append((len(rows), " ".join(text)))
+    got = om.fingerprints_with_edits(spark.createDataFrame(rows, "doc_id long, text string")).where("doc_id % 2 = 0").collect()
+    for n in (20, 50, 100):
+        near = [r["near_next"] for r in got if names[r["doc_id"]][0] == n]
+        print(n, sum(near) / len(near))
+        assert sum(near) / len(near) < 0.6
+
+
+def test_layout_of_long_texts_gives_the_same_fingerprints(spark, monkeypatch):
+    texts = [" ".join(f"w{i * i % 997}" for i in range(n)) for n in (300, 2000)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = [r["fingerprint"] for r in om.fingerprints_with_edits(df).orderBy("doc_id").collect()]
+    monkeypatch.setattr(om, "LONG_FROM", 256)  # both texts count as long now: LONG bits of position, none of the round
+    assert want == [r["fingerprint"] for r in om.fingerprints_with_edits(df).orderBy("doc_id").collect()]
+
+
+def test_clashing_columns_and_repeated_ids(spark):
+    rows = [(1, "b c d", "x", 9), (1, "a b c", "y", 9), (2, None, None, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, fingerprint string, _bucket int")
+    got = om.fingerprints_with_edits(df).orderBy("doc_id", "fingerprint").collect()
+    assert len(got) == 3 and sorted(r["fingerprint"] for r in got) == sorted(as_text(brute(t or "")) for t in ("b c d", "a b c", None))
+
+
 def test_single_row_and_empty_table(spark):
     df = spark.createDataFrame([(None, "a b c")], "doc_id long, text string")
     assert om.fingerprints_with_edits(df).first()["near_next"] == 1.0
