@@ -7,7 +7,7 @@ import uuid
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -113,6 +113,20 @@ def possible_members(df: DataFrame, key: str, table: DataFrame) -> DataFrame:
     return df.withColumn("_byte", byte).withColumn("_maybe", bit).drop("_row", "_bit", "_bits", "_byte")
 
 
+def smallest_by_hash(rows: DataFrame, group: str, key: str, most: int, counts: DataFrame) -> DataFrame:
+    """Of each ``group`` the ``most`` distinct keys of smallest hash, as ``_key, _group``.
+
+    ``counts`` (_group, _n: about how many distinct keys) sets a bound on the hash that twice ``most`` keys and a few more are
+    expected to pass. So one filter leaves a bounded number of keys, and no task meets all keys of a large group.
+    """
+    place = F.pmod(F.xxhash64("_key"), F.lit(1 << 52)) / float(1 << 52)
+    passed = (2.0 * most + 64) / F.col("_n")
+    some = rows.select(F.col(key).alias("_key"), F.col(group).alias("_group")).join(F.broadcast(counts), "_group").where(place < passed)  # a row for each group
+    first = Window.partitionBy("_group").orderBy(F.xxhash64("_key"), "_key")
+    some = some.select("_key", "_group").distinct()
+    return some.withColumn("_n", F.row_number().over(first)).where(F.col("_n") <= most).select("_key", "_group")
+
+
 def keep_listed(df: DataFrame, key: str, ids: DataFrame, listed: bool = True, table: DataFrame | None = None) -> DataFrame:
     """Rows of ``df`` whose ``key`` is among ``ids`` (or is not); only possible members are shuffled."""
     marked = possible_members(df, key, member_table(ids) if table is None else table)

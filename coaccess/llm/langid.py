@@ -3,8 +3,9 @@
 First the language family is predicted, then one-versus-one linear support vector machines separate the
 languages inside the winning family. Both levels work on the same features: letter bigrams and trigrams,
 hashed, square-rooted and scaled to unit length. All machines are trained here by dual coordinate descent
-on a bounded sample of labelled rows (``per_language`` rows of each language, the smallest by hash of the
-id), which is the only bound; prediction covers every row and every character.
+on a bounded sample of labelled rows (``per_language`` ids of each language, the smallest by hash, and fewer
+where ``most`` ids are shared by many languages), which is the only bound; prediction covers every row and
+every character.
 
 Defined results: a null text or one without a letter is ``und`` with score 0; rows with null ``lang`` or
 null ``doc_id`` are not learned from but are predicted; repeated rows get equal results; an empty training
@@ -20,11 +21,11 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from coaccess.llm.common import append_columns, load
+from coaccess.llm.common import append_columns, cut, load, smallest_by_hash
 
 #: Languages by family; a code that is not listed belongs to the family "other".
 FAMILIES = {
@@ -128,12 +129,12 @@ def held_out(doc_id="doc_id"):
     return F.coalesce(F.crc32(F.col(doc_id).cast("string").cast("binary")) % 3 == 1, F.lit(False))
 
 
-def fit(labelled: DataFrame, per_language: int = 300, text: str = "text", lang: str = "lang", key: str = "doc_id") -> LanguageModel:
-    """Learn from ``labelled``: per language the ``per_language`` rows of smallest hash, whole texts."""
-    order = Window.partitionBy("_lang").orderBy("_h", "_key")
-    keys = labelled.select(F.col(key).alias("_key"), F.col(lang).alias("_lang")).where("_lang is not null and _key is not null")
-    keys = keys.withColumn("_h", F.xxhash64("_key")).withColumn("_n", F.row_number().over(order)).where(F.col("_n") <= per_language)
-    picked = F.broadcast(keys.select("_key").distinct())  # bounded by per_language rows of each language
+def fit(labelled: DataFrame, per_language: int = 300, text: str = "text", lang: str = "lang", key: str = "doc_id", most: int = 6000) -> LanguageModel:
+    """Learn from ``labelled``: per language the ``per_language`` ids of smallest hash, whole texts; ``most`` ids in all."""
+    keys = labelled.select(F.col(key).alias("_id"), F.col(lang).alias("_lang")).where("_lang is not null and _id is not null")
+    counts = cut(keys.groupBy(F.col("_lang").alias("_group")).agg(F.approx_count_distinct("_id").alias("_n")))
+    each = min(per_language, max(1, most // max(1, counts.count())))
+    picked = F.broadcast(smallest_by_hash(keys, "_lang", "_id", each, counts).select("_key").distinct())  # ``most`` ids at most
     rows = labelled.select(F.col(key).alias("_key"), F.col(text).alias("_text"), F.col(lang).alias("_lang")).where("_lang is not null")
     rows = rows.join(picked, "_key", "left_semi")
 

@@ -25,10 +25,10 @@ import numpy as np
 from pyspark.ml.classification import LogisticRegression, LogisticRegressionModel
 from pyspark.ml.feature import HashingTF
 from pyspark.ml.functions import vector_to_array
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coaccess.llm.common import cut, load, without, written
+from coaccess.llm.common import cut, load, smallest_by_hash, without, written
 
 #: How much of its natural token total each domain shall have; 1 where nothing is named.
 SHARES = {"toxic": 0.1}
@@ -77,8 +77,8 @@ def learn_domains(docs: DataFrame, labelled: DataFrame, per_domain: int = 3000,
     names = sorted(counts)
     if len(names) < 2:
         return DomainModel(names or ["unlabelled"], None)
-    order = Window.partitionBy("domain").orderBy(F.xxhash64("doc_id"), "doc_id")
-    some = known.withColumn("_n", F.row_number().over(order)).where(F.col("_n") <= per_domain)
+    exact = docs.sparkSession.createDataFrame(list(counts.items()), "_group string, _n long")
+    some = smallest_by_hash(known, "domain", "doc_id", per_domain, exact).select(F.col("_key").alias("doc_id"), F.col("_group").alias("domain"))
     numbers = F.create_map(*[F.lit(x) for i, n in enumerate(names) for x in (n, float(i))])
     weights = F.create_map(*[F.lit(x) for n in names for x in (n, counts[n] / min(counts[n], per_domain))])
     some = some.select(F.col("doc_id").alias("_key"), numbers[F.col("domain")].alias("label"), weights[F.col("domain")].alias("weight"))
