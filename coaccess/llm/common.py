@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import gc
+import re
 import tempfile
 import uuid
 
 import pyarrow as pa
 import pyarrow.compute as pc
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -21,6 +24,13 @@ def without(df: DataFrame, names) -> DataFrame:
     return df.select(*[df[f"`{c}`"] for c in df.columns if c.lower() not in low])
 
 
+def shielded(df: DataFrame, names) -> tuple[DataFrame, dict[str, str]]:
+    """``df`` with its columns of these ``names`` (case is ignored) put aside, and the renames that bring them back."""
+    low = {n.lower() for n in names}
+    aside = {c: f"_own_{c}" for c in df.columns if c.lower() in low}
+    return df.withColumnsRenamed(aside), {new: old for old, new in aside.items()}
+
+
 def chunks(batch: pa.RecordBatch, column: str):
     """(first row, rows) of successive parts of ``batch`` within both bounds; a longer text is a part of its own."""
     values = batch.column(batch.schema.get_field_index(column))
@@ -62,13 +72,43 @@ def append_columns(df: DataFrame, inputs: list[str], fields: list[T.StructField]
 
 
 def ensure_checkpoints(spark: SparkSession) -> None:
-    """Take the cluster's checkpoint folder; set one only where the session names none."""
+    """Take the cluster's checkpoint folder; set one only for a local master where the session names none."""
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
         folder = spark.conf.get("spark.checkpoint.dir", None) or context.getConf().get("spark.checkpoint.dir")
+        if not folder and not re.fullmatch(r"local(\[.*\])?", context.master):
+            raise ValueError(f"spark.checkpoint.dir: executors of {context.master} need a shared folder; none is named")
         context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="checkpoints-"))
 
 
+def _filled(array, items):
+    for i, item in enumerate(items):
+        array[i] = item
+    return array
+
+
+def release(spark: SparkSession) -> None:
+    """Hand back what finished steps have left in the driver.
+
+    A collection lets Spark's cleaner drop broadcasts, shuffles and checkpoints that no frame names any more; by itself it
+    waits for half an hour or a full heap. Then the C allocator returns the pages that many short-lived threads have left
+    half empty. Results do not depend on it.
+    """
+    gc.collect()
+    jvm, gateway = spark.sparkContext._jvm, spark.sparkContext._gateway
+    jvm.System.gc()
+    array = lambda kind, *items: _filled(gateway.new_array(kind, len(items)), items)
+    of = jvm.java.lang.Class.forName
+    signature = array(jvm.Class, *map(of, ("javax.management.ObjectName", "java.lang.String", "[Ljava.lang.Object;", "[Ljava.lang.String;")))
+    call = of("javax.management.MBeanServerConnection").getMethod("invoke", signature)
+    command = jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand")
+    beans = jvm.java.lang.management.ManagementFactory.getPlatformMBeanServer()
+    try:
+        call.invoke(beans, array(jvm.Object, command, "systemTrimNativeHeap", array(jvm.Object), array(jvm.String)))
+    except Py4JJavaError:
+        pass  # this JVM, or this platform's allocator, has no such command
+
+
 def cut(df: DataFrame) -> DataFrame:
     """``df`` computed once and read back from the shared checkpoint folder."""
     ensure_checkpoints(df.sparkSession)

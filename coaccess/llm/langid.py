@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from coaccess.llm.common import append_columns, cut, load, smallest_by_hash
+from coaccess.llm.common import append_columns, cut, load, release, shielded, smallest_by_hash
 
 #: Languages by family; a code that is not listed belongs to the family "other".
 FAMILIES = {
@@ -183,8 +183,16 @@ def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str, least: float = 0.2) -> DataFrame:
-    """Pipeline stage: documents without a recognised language go, all others stay as they are."""
+    """Pipeline stage: documents without a recognised language go, all others stay as they are.
+
+    Null, empty and letterless texts go; rows with null ids and repeated rows are judged by their text like any other; an
+    empty table stays empty. Columns named like this operator's outputs are returned as they were.
+    """
+    release(spark)
     columns = docs.columns
     model = fit(docs.where(~held_out()))
-    found = identify(docs, model)
-    return found.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least)).select(*columns)
+    names = [f.name for f in FIELDS]
+    mine, back = shielded(docs, names)
+    found = identify(mine, model)
+    found = found.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least)).drop(*names)
+    return found.withColumnsRenamed(back).select(*columns)

@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coaccess.llm.common import load, without
+from coaccess.llm.common import load, release, shielded, without
 
 WINDOW = 3
 OUTPUTS = ["deduped", "n_lines", "n_removed_lines"]
@@ -98,10 +98,16 @@ FROM d LEFT JOIN k ON d.doc_id = k.doc_id
 
 
 def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: repeated passages go; a document of which nothing is left goes with them."""
-    found = dedup_lines(docs)
+    """Pipeline stage: repeated passages go; a document of which nothing is left goes with them.
+
+    Null, empty and short texts and rows with null ids stay as they are; rows that share an id are one document; an empty table
+    stays empty; all columns pass through, ``n_chars`` follows the text.
+    """
+    release(spark)
+    mine, back = shielded(docs, ["deduped", "n_removed_lines"])
+    found = dedup_lines(mine)
     left = found.where((F.col("n_removed_lines") == 0) | F.col("deduped").rlike("\\S"))
     new = {"text": F.col("deduped")}
     if "n_chars" in docs.columns:
         new["n_chars"] = F.when(F.col("n_removed_lines") > 0, F.length("deduped").cast("long")).otherwise(F.col("n_chars"))
-    return left.withColumns(new).select(*docs.columns)
+    return left.withColumns(new).select(*mine.columns).withColumnsRenamed(back).select(*docs.columns)

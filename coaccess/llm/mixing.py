@@ -28,7 +28,7 @@ from pyspark.ml.functions import vector_to_array
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coaccess.llm.common import cut, load, smallest_by_hash, without, written
+from coaccess.llm.common import cut, load, release, shielded, smallest_by_hash, without, written
 
 #: How much of its natural token total each domain shall have; 1 where nothing is named.
 SHARES = {"toxic": 0.1}
@@ -58,10 +58,12 @@ class DomainModel:
     names: list[str]
     classifier: LogisticRegressionModel | None
 
+    def outputs(self) -> list[str]:
+        return ["n_tokens", *[f"p_{n}" for n in self.names], "_tokens", "_features", "rawPrediction", "probability", "prediction"]
+
     def posteriors(self, docs: DataFrame, text: str = "text") -> DataFrame:
         """``docs`` with ``n_tokens`` and one column ``p_<domain>`` for each domain."""
-        outputs = ["n_tokens", *[f"p_{n}" for n in self.names]]
-        docs = without(docs, [*outputs, "_tokens", "_features", "rawPrediction", "probability", "prediction"])
+        docs = without(docs, self.outputs())
         rows = with_features(docs, text)
         if self.classifier is None:
             return rows.select(*docs.columns, "n_tokens", F.lit(1.0).alias(f"p_{self.names[0]}"))
@@ -164,10 +166,16 @@ def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def mixing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: every document as often as its rate says."""
+    """Pipeline stage: every document as often as its rate says.
+
+    So ids repeat in the result by design. Null and empty texts have no tokens and keep their rate; repeated rows and rows with
+    null ids count like others; without labels every rate is 1; an empty table stays empty; other columns pass through.
+    """
+    release(spark)
     model = learn_domains(docs, label_domains(load(spark, sf_dir, "labels")))
-    rows = written(model.posteriors(docs), "posteriors")  # the classifier runs once for each document
+    mine, back = shielded(docs, [*model.outputs(), "_copies", "_copy"])
+    rows = written(model.posteriors(mine), "posteriors")  # the classifier runs once for each document
     mixture = fit_rates(rows, model.names)
     rows = rows.withColumn("_copies", copies(mixture.rate()).cast("int")).where(F.col("_copies") > 0)
     once = rows.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
-    return once.select(*docs.columns)
+    return once.select(*mine.columns).withColumnsRenamed(back).select(*docs.columns)

@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from coaccess.llm.common import CHUNK, cut, keep_listed, load, written
+from coaccess.llm.common import CHUNK, cut, keep_listed, load, release, written
 from coaccess.llm.components import components
 from coaccess.llm.embed_dedup import groups
 
@@ -358,6 +358,7 @@ def similarity_join(docs: DataFrame, key: str = "doc_id", text: str = "text") ->
 
     links = cut(verified(apart(first, None), sets))
     reach = cut(components(links))
+    release(docs.sparkSession)
 
     # signatures whose documents are not all in one component: every pair across components is checked
     label = lambda rows, x: rows.join(reach.select(F.col("id").alias(x), F.col("component").alias("_c")), x, "left").withColumn("_c", F.coalesce("_c", x))
@@ -411,7 +412,12 @@ FROM documents AS d LEFT JOIN n ON d.doc_id = n.doc_id JOIN (SELECT a, min(b) AS
 
 
 def near_copy_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: of each group of linked documents the one with the smallest id stays."""
+    """Pipeline stage: of each group of linked documents the one with the smallest id stays.
+
+    Rows that share the smallest id all stay; rows with null ids and texts without words link with nothing and stay; an empty
+    table stays empty; all columns pass through.
+    """
+    release(spark)
     found = similarity_join(docs.select("doc_id", "text"))
     gone = cut(found.where("component_id != doc_id").select(F.col("doc_id").alias("id")).distinct())
     return keep_listed(docs, "doc_id", gone, listed=False).select(*docs.columns)
