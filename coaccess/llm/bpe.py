@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
-from coaccess.llm.common import append_columns, load
+from coaccess.llm.common import append_columns, kept, load
 from coaccess.llm.trie import MergeTrie, Vocabulary, WordCache
 
 DIGESTS = [T.StructField("n_tokens", T.LongType()), T.StructField("ids_sha256", T.StringType()), T.StructField("decoded_sha256", T.StringType())]
@@ -58,16 +58,9 @@ class Codec:
         return ",".join(map(self.text_of.__getitem__, ids))
 
 
-_CODECS: dict[int, Codec] = {}
-
-
 def codec_for(spec: str) -> Codec:
     """The worker's codec of this vocabulary; it and its known words outlive a task."""
-    key = hash(spec)
-    if key not in _CODECS:
-        _CODECS.clear()
-        _CODECS[key] = Codec(spec)
-    return _CODECS[key]
+    return kept(("bpe", hash(spec)), lambda: Codec(spec))
 
 
 def _shipped(df: DataFrame, path: str | None):

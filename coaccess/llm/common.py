@@ -18,6 +18,20 @@ from pyspark.sql import types as T
 CHUNK, CHUNK_BYTES = 1024, 8 << 20
 
 
+_KEPT: dict = {}
+
+
+def kept(key, make):
+    """What a Python worker keeps from task to task, made once: the tables of one operator at a time.
+
+    Workers are reused by whatever runs next, so another operator's tables would stay in an executor's memory for good.
+    """
+    if key not in _KEPT:
+        _KEPT.clear()
+        _KEPT[key] = make()
+    return _KEPT[key]
+
+
 def without(df: DataFrame, names) -> DataFrame:
     """Drop the columns of ``df`` whose names clash with ``names`` (case is ignored, as Spark does)."""
     low = {n.lower() for n in names}

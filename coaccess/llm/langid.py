@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from coaccess.llm.common import append_columns, cut, load, release, shielded, smallest_by_hash
+from coaccess.llm.common import append_columns, cut, kept, load, release, shielded, smallest_by_hash
 
 #: Languages by family; a code that is not listed belongs to the family "other".
 FAMILIES = {
@@ -139,7 +139,7 @@ def fit(labelled: DataFrame, per_language: int = 300, text: str = "text", lang:
     rows = rows.join(picked, "_key", "left_semi")
 
     def start():
-        features = Featuriser()
+        features = kept("letters", Featuriser)
 
         def compute(texts):
             made = [features(t) for t in texts.to_pylist()]
@@ -164,7 +164,7 @@ def identify(df: DataFrame, model: LanguageModel, text: str = "text") -> DataFra
     shipped = df.sparkSession.sparkContext.broadcast(model)
 
     def start():
-        features, learned = Featuriser(), shipped.value
+        features, learned = kept("letters", Featuriser), shipped.value
 
         def compute(texts):
             found = [learned.predict(features(t)) for t in texts.to_pylist()]

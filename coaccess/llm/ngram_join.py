@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from coaccess.llm.common import CHUNK, cut, keep_listed, load, release, written
+from coaccess.llm.common import CHUNK, cut, keep_listed, kept, load, release, written
 from coaccess.llm.components import components
 from coaccess.llm.embed_dedup import groups
 
@@ -146,7 +146,7 @@ def signature_rows(texts: DataFrame) -> DataFrame:
     """``key, id, tag`` of ``texts`` (id, text); a negative tag is -1 - 2 * size - (too few segments)."""
 
     def run(batches):
-        known = WordHashes()
+        known = kept("words", WordHashes)
         for batch in batches:
             ids, column = batch.column(0).to_pylist(), batch.column(1)
             for first in range(0, len(ids), CHUNK // 4):
@@ -214,7 +214,7 @@ def set_rows(texts: DataFrame) -> DataFrame:
     """``id, shingles`` (packed, sorted), ``n`` and ``sketch`` of ``texts`` (id, text)."""
 
     def run(batches):
-        known = WordHashes()
+        known = kept("words", WordHashes)
         for batch in batches:
             ids, column = batch.column(0), batch.column(1)
             for first in range(0, batch.num_rows, CHUNK // 4):

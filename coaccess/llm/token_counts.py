@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
 from coaccess.llm.bpe import default_vocabulary
-from coaccess.llm.common import append_columns, load
+from coaccess.llm.common import append_columns, kept, load
 from coaccess.llm.trie import UnigramTrie, Vocabulary, WordCache
 
 FIELDS = [T.StructField("n_pretokens", T.LongType()), T.StructField("n_tokens", T.LongType())]
@@ -36,16 +36,9 @@ class Counter:
         return [len(w) for w in words], [sum(map(count, w)) for w in words]
 
 
-_COUNTERS: dict[tuple[int, float], Counter] = {}
-
-
 def counter_for(spec: str, shift: float) -> Counter:
     """The worker's counter; it and its known words outlive a task."""
-    key = (hash(spec), shift)
-    if key not in _COUNTERS:
-        _COUNTERS.clear()
-        _COUNTERS[key] = Counter(spec, shift)
-    return _COUNTERS[key]
+    return kept(("unigram", hash(spec), shift), lambda: Counter(spec, shift))
 
 
 def count_tokens(df: DataFrame, path: str | None = None, text: str = "text", shift: float = 2.7) -> DataFrame:
