@@ -2,6 +2,10 @@
 
 A stage takes (spark, docs, sf_dir) and returns a DataFrame; ``run`` writes each result as Parquet in the shared
 folder and reads it back as the next stage's input. All but the last return the columns of ``documents``.
+
+Every stage takes nulls in any column, empty and very long texts, repeated rows and ids, an empty table and further columns;
+what becomes of them stands in the stage's docstring. Null and letterless texts go in the first stage, documents that are
+near copies go in the third, and the fourth repeats or drops documents by their rate, so that ids may repeat in the result.
 """
 
 from __future__ import annotations
@@ -9,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from coaccess.llm.bpe import round_trip
-from coaccess.llm.common import load, written
+from coaccess.llm.common import load, release, written
 from coaccess.llm.langid import language_stage
 from coaccess.llm.line_dedup import line_stage
 from coaccess.llm.mixing import mixing_stage
@@ -17,7 +21,8 @@ from coaccess.llm.ngram_join import near_copy_stage
 
 
 def encoding_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The surviving texts as token ids, with digests that prove the round trip."""
+    """The surviving texts as token ids, with digests that prove the round trip; a null text counts as empty, repeated rows stay."""
+    release(spark)
     return round_trip(docs.select("doc_id", "lang", "source", "text"), with_ids=True).drop("text")
 
 
