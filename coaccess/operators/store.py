@@ -178,10 +178,12 @@ class ModelTable:
         self._point()
         return version
 
-    def read(self) -> DataFrame:
-        out = self.spark.read.schema("idx long, w double").parquet(f"{self.root}/base={self.base}")
+    def read(self, ids: DataFrame | None = None) -> DataFrame:
+        """The model, or its entries for the distinct ``ids`` (column idx), taken out of base and deltas before they are summed."""
+        asked = (lambda df: df) if ids is None else (lambda df: df.join(ids.select("idx").distinct(), "idx", "left_semi"))
+        out = asked(self.spark.read.schema("idx long, w double").parquet(f"{self.root}/base={self.base}"))
         for v in self.deltas:
-            out = out.unionByName(self.spark.read.schema("idx long, w double").parquet(f"{self.root}/delta={v}"))
+            out = out.unionByName(asked(self.spark.read.schema("idx long, w double").parquet(f"{self.root}/delta={v}")))
         return out.groupBy("idx").agg(F.sum("w").alias("w")) if self.deltas else out
 
     def compact(self) -> None:

@@ -37,11 +37,18 @@ def stacked(frames: list[DataFrame]) -> DataFrame:
     return out
 
 
-def convergence(spark, sf, workload, task, threads=(1, 8, 16), epochs=10, batch_size=64, alpha=1 / 1024, k=100, fraction=1.0, methods=("per_index", "co_access")) -> DataFrame:
+def convergence(spark, sf, workload, task, threads=(1, 8, 16), epochs=10, batch_size=64, alpha=1 / 1024, k=100, fraction=0.01, methods=("per_index", "co_access"), runs=1, store_root=None) -> DataFrame:
+    """Metric rows of every method and number of workers; ``runs`` of each are numbered in ``run``, to be averaged."""
     cells, labels = (cut(x) for x in WORKLOADS[workload](spark, sf))
     index_map = partition.build_index_map(cells, k, fraction)[0]
-    runs = [train.CoAccessTrainer(task=task, method=m, workers=t, batch_size=batch_size, epochs=epochs, step=step_size("constant", alpha)).fit(cells, labels, index_map).metrics for m in methods for t in threads]
-    return stacked(runs).withColumn("workload", F.lit(workload))
+    found = []
+    for i in range(runs):
+        # methods take turns in going first, so that none has the warm session to itself
+        for m in methods if i % 2 == 0 else reversed(methods):
+            for t in threads:
+                trainer = train.CoAccessTrainer(task=task, method=m, workers=t, batch_size=batch_size, epochs=epochs, step=step_size("constant", alpha), store_root=store_root)
+                found.append(trainer.fit(cells, labels, index_map).metrics.withColumn("run", F.concat("run", F.lit(f"-{i}"))))
+    return stacked(found).withColumn("workload", F.lit(workload))
 
 
 @experiment("W1", "W2", "W3", "W4")
@@ -52,12 +59,11 @@ def losses(spark, sf, name="W1", **o):
 
 
 @experiment("W5", "W6")
-def factor_losses(spark, sf, name="W6", rank=8, alpha=1 / 16, per_wave=512, epochs=5, stated_rank=1000):
-    """Factor model: loss by epoch, and requests at the stated rank under each layout."""
+def factor_losses(spark, sf, name="W6", rank=8, alpha=1 / 16, threads=(1, 8, 16), batch_size=64, epochs=5, methods=("per_index", "co_access")):
+    """Factor model: loss over time and store calls of both methods on the store, several numbers of workers."""
     ratings = cut(RATING_WORKLOADS["matrix" if name == "W5" else "ratings"](spark, sf))
-    *_, metrics = factor.fit_factors(ratings, rank, alpha, per_wave, epochs)
-    asked = factor.factor_requests(factor.rating_order(ratings, per_wave), stated_rank).first()
-    return spark.createDataFrame([(m["epoch"], m["loss"], asked["per_index"], asked["composite"], asked["shared"]) for m in metrics], "epoch int, loss double, per_index long, composite long, shared long")
+    runs = [train.CoAccessTrainer(task="factor", method=m, rank=rank, workers=t, batch_size=batch_size, epochs=epochs, step=step_size("constant", alpha)).fit(ratings).metrics for m in methods for t in threads]
+    return stacked(runs)
 
 
 @experiment("W7", "W8")
@@ -72,8 +78,8 @@ def requests(spark, sf, name="W9", workload="text", threads=(1, 2, 4, 8, 16), ba
     """Requests against threads: the baseline stays, shared access falls."""
     cells, labels = WORKLOADS[workload](spark, sf)
     cells = cut(cells)
-    index_map = partition.build_index_map(cells, k, 1.0)[0]
-    return stacked([access.request_ladder(access.uses(cells, access.schedule(labels, batch_size, t), index_map)).withColumn("threads", F.lit(t)) for t in threads])
+    index_map = partition.build_index_map(cells, k)[0]
+    return access.ladder_by_threads(access.uses(cells, access.schedule(labels, batch_size, 1), index_map), tuple(threads))
 
 
 @experiment("W10", "W11", "W12")
@@ -81,16 +87,16 @@ def partitioning(spark, sf, name="W10", workload="text", ks=(0, 100, 500, 1000),
     """Reduced requests and partitioning seconds against K (W10), dimensionality (W11) and sample size (W12)."""
     cells = cut(WORKLOADS[workload](spark, sf)[0])
     if name == "W10":
-        cases = [(k, 1.0, None) for k in ks]
+        cases = [(k, 0.01, None) for k in ks]
     elif name == "W11":
-        cases = [(100, 1.0, d) for d in dims]
+        cases = [(100, 0.01, d) for d in dims]
     else:
         cases = [(100, f, None) for f in fractions]
     rows = []
     for k, fraction, d in cases:
         some = cells if d is None else cut(cells.join(stats.top_k_exact(cells, d).select("idx"), "idx", "left_semi"))
         began = time.time()
-        index_map, log = partition.build_index_map(some, k, fraction, rho)
+        index_map, log = partition.build_index_map(some, k, fraction, rho, least=1 if name == "W12" else 1_000)
         secs = time.time() - began
         saved = measure.reduced_requests(some, index_map).first()
         sizes = [r["count"] for r in index_map.groupBy("key").count().collect()]  # at most K rows
@@ -102,7 +108,7 @@ def partitioning(spark, sf, name="W10", workload="text", ks=(0, 100, 500, 1000),
 def caches(spark, sf, name="W13", workload="text", workers=16, fractions=(0.008, 0.08, 0.83), shards=4, k=100):
     """Misses and simulated seconds for caches of several shares of the model."""
     cells, labels = WORKLOADS[workload](spark, sf)
-    index_map, out = partition.build_index_map(cut(cells), k, 1.0)[0], []
+    index_map, out = partition.build_index_map(cut(cells), k)[0], []
     plan = cut(access.schedule(labels, 16, workers))
     for method, how, policy in (("per_index", None, "per_index"), ("co_access", index_map, "shared")):
         rows = cut(access.uses(cells, plan, how))
@@ -113,18 +119,26 @@ def caches(spark, sf, name="W13", workload="text", workers=16, fractions=(0.008,
 
 
 @experiment("W14")
-def memory(spark, sf, name="W14", workload="basket", workers=16, epochs=1, batch_size=512):
-    """Seconds with the store against the whole model held by every task."""
-    found = measure.time_per_iteration(convergence(spark, sf, workload, "svm", (workers,), epochs, batch_size, methods=("per_index", "co_access", "in_memory")))
+def memory(spark, sf, name="W14", workload="basket", workers=16, epochs=1, batch_size=512, memory_root="/dev/shm/coaccess"):
+    """Seconds with the store on disk and on a memory file system against the whole model held by every task.
+
+    ``memory_root`` is seen by one machine only: the arm needs a local master, as its original does.
+    """
+    disk = convergence(spark, sf, workload, "svm", (workers,), epochs, batch_size, methods=("per_index", "co_access", "in_memory"))
+    arms = [measure.time_per_iteration(disk).withColumn("store", F.lit("disk"))]
+    if spark.sparkContext.master.startswith("local["):
+        held = convergence(spark, sf, workload, "svm", (workers,), epochs, batch_size, store_root=memory_root)
+        arms.append(measure.time_per_iteration(held).withColumn("store", F.lit("memory file system")))
+    found = stacked(arms)
     base = found.where("method = 'in_memory'").select(F.col("secs").alias("_m"))
-    return found.crossJoin(F.broadcast(base)).select("method", "threads", "secs", (F.col("secs") / F.col("_m") - 1).alias("overhead"))  # one reference row
+    return found.crossJoin(F.broadcast(base)).select("method", "store", "threads", "secs", (F.col("secs") / F.col("_m") - 1).alias("overhead"))  # one reference row
 
 
 @experiment("W15")
 def ablations(spark, sf, name="W15", workload="text", workers=8, batch_size=64, epochs=2, k=100):
     """Variants without refresh, partitioning or sharing, and averaging of local models."""
     cells, labels = (cut(x) for x in WORKLOADS[workload](spark, sf))
-    index_map, out = partition.build_index_map(cells, k, 1.0)[0], []
+    index_map, out = partition.build_index_map(cells, k)[0], []
     variants = {"full": {}, "no_refresh": {"refresh": False}, "no_partitioning": {"k": 0}, "no_sharing": {"share": False}, "averaging": {"method": "averaging"}, "gd": {"method": "gd"}}
     for variant, flags in variants.items():
         trainer = train.CoAccessTrainer(**{"workers": workers, "batch_size": batch_size, "epochs": epochs} | flags)
@@ -149,7 +163,7 @@ def schemes(spark, sf, name="W18", workload="cat", k=100, rho=10.0):
     """Requests, cost and wasted payload of every partitioning scheme."""
     cells, labels = WORKLOADS[workload](spark, sf)
     cells = cut(cells)
-    found = {"singleton": None, "greedy": partition.build_index_map(cells, k, 1.0, rho)[0], "range": partition.range_key(8), "hash": partition.hash_key(64), "single": partition.single_key()}
+    found = {"singleton": None, "greedy": partition.build_index_map(cells, k, 0.01, rho)[0], "range": partition.range_key(8), "hash": partition.hash_key(64), "single": partition.single_key()}
     return measure.scheme_costs(cells, access.schedule(labels, 16, 8), found, rho)
 
 

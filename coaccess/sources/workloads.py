@@ -97,7 +97,7 @@ def d_dense(spark: SparkSession, sf_dir: str, positive: int = 0) -> tuple[DataFr
 
 
 def d_stream(events: DataFrame) -> DataFrame:
-    """Row form of events, batch or stream: type, hour, k and user as features, purchase as the label."""
+    """Row form of events, batch or stream: hour, k and user as features, purchase as the label (the type would give it away)."""
     token = F.array(
         F.concat(F.lit("hour="), F.hour("ts").cast("string")),
         F.concat(F.lit("k="), F.get_json_object("props", "$.k")),

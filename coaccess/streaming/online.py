@@ -22,7 +22,7 @@ def stream_fit(rows: DataFrame, table: ModelTable, checkpoint: str, task: str =
 
     def wave(batch: DataFrame, number: int) -> None:
         cells, labels = to_cells(batch)
-        g = gradient(cells, labels, table.read(), task)
+        g = gradient(cells, labels, table.read(cells), task)  # a batch reads its own indices only
         version = table.put_delta(g.select("idx", (-alpha * F.col("g")).alias("w")), number + 1)
         if drift is not None:
             drift(cells, version)
