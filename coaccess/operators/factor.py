@@ -13,7 +13,7 @@ from coaccess.functions.hashing import md5_int
 from coaccess.operators.partition import factor_key
 from coaccess.operators.store import KeyedTable, add_to_store
 from coaccess.schemas import RATINGS, check
-from coaccess.session import cut, scratch_path
+from coaccess.session import cut, remove, scratch_path
 
 
 def start_factors(ids: DataFrame, side: str, rank: int, seed: int = 42) -> DataFrame:
@@ -160,6 +160,8 @@ def fit_stored_factors(
         metrics.append({"epoch": epoch + 1, "loss": loss, "secs": secs} | counts)
     left, right = (cut(x) for x in from_factor_store(table, layout, rank))
     table.drop()
+    if store_root is not None:
+        remove(ratings.sparkSession, root)
     return left, right, metrics
 
 

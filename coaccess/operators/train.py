@@ -21,7 +21,7 @@ from coaccess.operators.partition import build_index_map, keyed
 from coaccess.operators.store import KeyedTable, add_to_store, from_store, multi_get, to_composite_store
 from coaccess.plans.planner import fits_broadcast
 from coaccess.schemas import CELLS, LABELS, METRICS, check
-from coaccess.session import cut, scratch_path
+from coaccess.session import cut, remove, scratch_path
 
 
 def dots(cells: DataFrame, model: DataFrame, start: float = 0.0) -> DataFrame:
@@ -379,6 +379,8 @@ class CoAccessTrainer:
         if stored:
             model = cut(model)
             table.drop()
+            if self.store_root is not None:
+                remove(spark, root)  # a memory file system keeps nothing of a finished run
         return FittedModel(model, spark.createDataFrame(rows, METRICS), total, index_map)
 
     def _fit_factors(self, ratings: DataFrame, evaluate: bool) -> FittedModel:

@@ -25,7 +25,7 @@ def test_schemes_and_names(spark):
 
 def test_memory_arms_and_factor_runs(spark, tmp_path):
     rows = {(r["method"], r["store"]): r for r in experiments.run(spark, "W14", SF, batch_size=1024, workers=2, memory_root=str(tmp_path)).collect()}
-    assert len(rows) == 5 and rows["in_memory", "disk"]["overhead"] == 0 and any(tmp_path.iterdir())
+    assert len(rows) == 5 and rows["in_memory", "disk"]["overhead"] == 0 and not any(tmp_path.iterdir())  # nothing is left there
     found = {(r["method"], r["threads"]): r for r in experiments.run(spark, "W6", SF, rank=2, threads=(2,), batch_size=512, epochs=1, alpha=1 / 64).collect()}
     a, b = found["per_index", 2], found["co_access", 2]
     assert abs(a["loss"] - b["loss"]) < 1e-9 and a["gets"] > b["gets"]
