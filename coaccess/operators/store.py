@@ -6,7 +6,7 @@ import json
 import uuid
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from coaccess.operators.partition import keyed
@@ -118,10 +118,11 @@ class KeyedTable:
         """Write ``payloads`` (key, members, writers: how many batches changed the key); keys and writers that were written."""
         self.version += 1
         path = f"{self.root}/changed={self.version}"
-        payloads.select("key", "members", F.col("writers").cast("long"), F.lit(self.version).cast("long").alias("version")).write.mode("overwrite").parquet(path)
+        rows = payloads.select("key", "members", F.col("writers").cast("long"), F.lit(self.version).cast("long").alias("version"))
+        written = Observation()  # counted by the tasks that write, so nothing is read back
+        rows.observe(written, F.count(F.lit(1)).alias("keys"), F.sum("writers").alias("writers")).write.mode("overwrite").parquet(path)
         self.changed.append(self.version)
-        done = self.spark.read.schema(CHANGED).parquet(path).agg(F.count(F.lit(1)), F.sum("writers")).first()
-        return int(done[0]), int(done[1] or 0)
+        return int(written.get["keys"]), int(written.get["writers"] or 0)
 
     def compact(self) -> None:
         if self.changed:

@@ -119,11 +119,13 @@ class Epoch:
 
     ``rows`` is the key directory (wave, worker, batch, key, postings) or, for per-index access, one row for each non-zero;
     ``examples`` has ex_id, batch, worker, label and, for the directory, ``need``: how many keys make its dot-product complete.
+    ``sizes`` has the number of ``rows`` of each wave.
     """
 
     rows: DataFrame
     examples: DataFrame
     waves: int
+    sizes: dict[int, int]
 
     @classmethod
     def write(cls, rows: DataFrame, examples: DataFrame, key: str, path: str) -> Epoch:
@@ -137,7 +139,9 @@ class Epoch:
             df.repartition("wave", F.pmod(F.xxhash64(by), F.lit(slices))).write.partitionBy("wave").parquet(f"{path}/{name}")
             return spark.read.schema(df.schema).parquet(f"{path}/{name}")
 
-        return cls(dealt(rows, key, "rows"), dealt(examples, "ex_id", "examples"), waves)
+        rows, examples = dealt(rows, key, "rows"), dealt(examples, "ex_id", "examples")
+        sizes = {int(w): n for w, n in rows.groupBy("wave").count().collect()}  # one pair for each wave
+        return cls(rows, examples, waves, sizes)
 
     def wave(self, number: int) -> tuple[DataFrame, DataFrame]:
         return tuple(df.where(F.col("wave") == number).drop("wave") for df in (self.rows, self.examples))
@@ -196,7 +200,7 @@ def stored_composite_wave(epoch: Epoch, number: int, table: KeyedTable, task: st
     delta, writers = summed_delta(g, examples, alpha, reduce, l2, from_store(known).withColumnRenamed("w", "_w"), start)
     current = table.get(writers) if refresh else known.join(writers.select("key"), "key", "left_semi").where("members is not null")
     _, puts = table.put(add_to_store(current, delta, start).join(writers, "key"))
-    pushes = asked.count() - gets if share else 0
+    pushes = epoch.sizes.get(number, 0) - gets if share else 0
     return spent(gets=gets, refreshes=puts if refresh else 0, puts=puts, pushes=pushes)
 
 

@@ -329,3 +329,14 @@ def test_planner_is_explained(spark):
     cells, _, _, plan = frames(spark)
     choice = plan_access(cells, plan, map_of(spark, GROUPS), 4, 72)
     assert choice.layout in choice.bytes and choice.layout in choice.explain()
+
+
+def test_a_put_without_payloads_counts_nothing(spark, tmp_path):
+    """A wave whose margins all hold changes no key, whether that is known before the run or found out by it."""
+    table = store.KeyedTable.create(store.to_composite_store(spark.createDataFrame([(1, 1.0)], "idx long, w double"), None), str(tmp_path / "model"), 2)
+    none = spark.createDataFrame([], "key long, members array<struct<idx:bigint,w:double>>, writers long")
+    assert table.put(none) == (0, 0)
+    keys = spark.range(8).selectExpr("id as key", "id % 2 as writers").where("writers > 5").groupBy("key").agg({"writers": "sum"}).toDF("key", "writers")
+    assert table.put(store.from_store(table.rows()).selectExpr("idx as key", "array(struct(idx, w)) as members").join(keys, "key")) == (0, 0)
+    assert weights(store.from_store(table.rows())) == {1: 1.0}
+    table.drop()
