@@ -28,3 +28,15 @@ def test_the_size_of_a_model_does_not_grow_with_the_waves_before(spark):
 
     q.one_epoch(cells, labels, 1, 2, "svm", step).collect()
     assert len(sizes) == 6 and max(sizes) < 10**6
+
+
+def test_nor_does_that_of_the_ablation(spark):
+    cells, labels, _, _ = frames(spark)
+    sizes = []
+
+    def step(cells, labels, plan, model, *rest):
+        sizes.append(estimated(model))
+        return train.stale_wave_step(cells, labels, plan, model, *rest)
+
+    q.one_epoch(cells, labels, 1, 2, "svm", step).collect()
+    assert len(sizes) == 6 and max(sizes) < 10**6
