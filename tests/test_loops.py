@@ -1,6 +1,6 @@
 """What a loop over waves costs: sizes that Spark estimates, and jobs of a wave."""
 
-from coaccess.operators import train
+from coaccess.operators import access, store, train
 from coaccess.plans import core_queries as q
 from coaccess.session import kept
 
@@ -40,3 +40,19 @@ def test_nor_does_that_of_the_ablation(spark):
 
     q.one_epoch(cells, labels, 1, 2, "svm", step).collect()
     assert len(sizes) == 6 and max(sizes) < 10**6
+
+
+def test_a_stored_wave_writes_its_changes_and_puts_them_and_no_more(spark, tmp_path, monkeypatch):
+    cells, labels, _, plan = frames(spark)
+    mapped = access.map_examples(cells, None)
+    need = mapped.groupBy("ex_id").count().withColumnRenamed("count", "need")
+    examples = plan.select("ex_id", "batch", "worker", "wave").join(labels, "ex_id").join(need, "ex_id")
+    epoch = train.Epoch.write(access.key_directory(mapped, plan.select("ex_id", "batch", "worker", "wave")), examples, "key", str(tmp_path / "epoch"))
+    table = store.KeyedTable.create(store.to_composite_store(train.empty_model(cells), None), str(tmp_path / "model"), 2)
+    written = []
+    monkeypatch.setattr(train, "kept", lambda df, name: written.append(name) or kept(df, name))
+    monkeypatch.setattr(train, "cut", lambda df: written.append("cut") or kept(df, "cut"))
+    made = train.stored_composite_wave(epoch, 0, table, "svm", 1 / 8)
+    assert written == ["changes"] and made["gets"] == 6 and made["puts"] == made["refreshes"] == 16
+    want = train.wave_step(cells, labels, plan, train.empty_model(cells), "svm", 1 / 8, 0)
+    assert {r["idx"]: r["w"] for r in store.from_store(table.rows()).collect()} == {r["idx"]: r["w"] for r in want.collect()}
