@@ -2,18 +2,18 @@
 
 from __future__ import annotations
 
-import gc
 import re
 import tempfile
 import uuid
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from coaccess.session import release  # noqa: F401  (for the operators and the pipeline)
+
 #: Rows, and bytes of input text, of one Arrow batch that are worked on together; bound what a task holds.
 CHUNK, CHUNK_BYTES = 1024, 8 << 20
 
@@ -95,34 +95,6 @@ def ensure_checkpoints(spark: SparkSession) -> None:
         context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="checkpoints-"))
 
 
-def _filled(array, items):
-    for i, item in enumerate(items):
-        array[i] = item
-    return array
-
-
-def release(spark: SparkSession) -> None:
-    """Hand back what finished steps have left in the driver.
-
-    A collection lets Spark's cleaner drop broadcasts, shuffles and checkpoints that no frame names any more; by itself it
-    waits for half an hour or a full heap. Then the C allocator returns the pages that many short-lived threads have left
-    half empty. Results do not depend on it.
-    """
-    gc.collect()
-    jvm, gateway = spark.sparkContext._jvm, spark.sparkContext._gateway
-    jvm.System.gc()
-    array = lambda kind, *items: _filled(gateway.new_array(kind, len(items)), items)
-    of = jvm.java.lang.Class.forName
-    signature = array(jvm.Class, *map(of, ("javax.management.ObjectName", "java.lang.String", "[Ljava.lang.Object;", "[Ljava.lang.String;")))
-    call = of("javax.management.MBeanServerConnection").getMethod("invoke", signature)
-    command = jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand")
-    beans = jvm.java.lang.management.ManagementFactory.getPlatformMBeanServer()
-    try:
-        call.invoke(beans, array(jvm.Object, command, "systemTrimNativeHeap", array(jvm.Object), array(jvm.String)))
-    except Py4JJavaError:
-        pass  # this JVM, or this platform's allocator, has no such command
-
-
 def cut(df: DataFrame) -> DataFrame:
     """``df`` computed once and read back from the shared checkpoint folder."""
     ensure_checkpoints(df.sparkSession)

@@ -1,8 +1,10 @@
 """What a loop over waves costs: sizes that Spark estimates, and jobs of a wave."""
 
+from pathlib import Path
+
 from coaccess.operators import access, store, train
 from coaccess.plans import core_queries as q
-from coaccess.session import kept
+from coaccess.session import checkpoint_dir, kept
 
 from .fixtures import frames
 
@@ -56,3 +58,19 @@ def test_a_stored_wave_writes_its_changes_and_puts_them_and_no_more(spark, tmp_p
     assert written == ["changes"] and made["gets"] == 6 and made["puts"] == made["refreshes"] == 16
     want = train.wave_step(cells, labels, plan, train.empty_model(cells), "svm", 1 / 8, 0)
     assert {r["idx"]: r["w"] for r in store.from_store(table.rows()).collect()} == {r["idx"]: r["w"] for r in want.collect()}
+
+
+def test_an_epoch_hands_back_what_its_waves_leave(spark, monkeypatch):
+    cells, labels, _, _ = frames(spark)
+    folder, given_back, standing = checkpoint_dir(spark).removeprefix("file:"), [], []
+    models = lambda: {p.name for p in Path(folder).glob("model-*")}
+    others = models()
+
+    def step(*wave):
+        standing.append(len(models() - others))
+        return train.stale_wave_step(*wave)
+
+    monkeypatch.setattr(q, "RELEASE_EVERY", 2)
+    monkeypatch.setattr(q, "release", lambda spark: given_back.append(len(standing)))
+    q.one_epoch(cells, labels, 1, 2, "svm", step).collect()
+    assert given_back == [0, 2, 4] and standing == [1] * 6 and len(models() - others) == 1
