@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import re
 import tempfile
 import uuid
@@ -12,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from coaccess.session import release  # noqa: F401  (for the operators and the pipeline)
+from coaccess import session
 
 #: Rows, and bytes of input text, of one Arrow batch that are worked on together; bound what a task holds.
 CHUNK, CHUNK_BYTES = 1024, 8 << 20
@@ -32,6 +33,24 @@ def kept(key, make):
     return _KEPT[key]
 
 
+def handing_back(run):
+    """``run`` for mapInArrow, after which the worker returns what its allocators hold unused.
+
+    Workers are reused, and idle ones stay beside those that work; without this each keeps the peak of all its tasks.
+    """
+
+    def whole(batches):
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # the GNU library's
+            if trim:
+                trim(0)
+
+    return whole
+
+
 def without(df: DataFrame, names) -> DataFrame:
     """Drop the columns of ``df`` whose names clash with ``names`` (case is ignored, as Spark does)."""
     low = {n.lower() for n in names}
@@ -82,7 +101,7 @@ def append_columns(df: DataFrame, inputs: list[str], fields: list[T.StructField]
                     [part.column(part.schema.get_field_index(c)) for c in kept] + made, names=[f.name for f in schema]
                 )
 
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(handing_back(run), schema)
 
 
 def ensure_checkpoints(spark: SparkSession) -> None:
@@ -95,6 +114,19 @@ def ensure_checkpoints(spark: SparkSession) -> None:
         context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="checkpoints-"))
 
 
+def release(spark: SparkSession) -> None:
+    """Hand back what finished steps have left in the driver and in the executors.
+
+    An executor's heap stays as large as the largest step made it, and the Python workers of the next step stand beside it. So
+    as many small tasks as there are cores ask for a collection, after which the heap shrinks to what is in use.
+    Results do not depend on it, nor on whether every executor got a task.
+    """
+    session.release(spark)
+    tasks = spark.sparkContext.defaultParallelism
+    collected = F.java_method(F.lit("java.lang.System"), F.lit("gc"))
+    spark.range(0, tasks, 1, tasks).select(collected.alias("gc")).write.format("noop").mode("overwrite").save()
+
+
 def cut(df: DataFrame) -> DataFrame:
     """``df`` computed once and read back from the shared checkpoint folder."""
     ensure_checkpoints(df.sparkSession)

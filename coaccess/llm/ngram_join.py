@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from coaccess.llm.common import CHUNK, cut, keep_listed, kept, load, release, written
+from coaccess.llm.common import CHUNK, cut, handing_back, keep_listed, kept, load, release, written
 from coaccess.llm.components import components
 from coaccess.llm.embed_dedup import groups
 
@@ -167,7 +167,7 @@ def signature_rows(texts: DataFrame) -> DataFrame:
                     names=["key", "id", "tag"],
                 )
 
-    return texts.select("id", "text").mapInArrow(run, "key long, id long, tag long")
+    return texts.select("id", "text").mapInArrow(handing_back(run), "key long, id long, tag long")
 
 
 def shared_only(rows: DataFrame) -> DataFrame:
@@ -189,7 +189,7 @@ def shared_only(rows: DataFrame) -> DataFrame:
         if held is not None:
             yield held.filter(pa.array((np.asarray(held.column("tag")) < 0) | repeats))
 
-    return rows.repartition("key").sortWithinPartitions("key").mapInArrow(run, rows.schema)
+    return rows.repartition("key").sortWithinPartitions("key").mapInArrow(handing_back(run), rows.schema)
 
 
 def parity_sketch(s: np.ndarray) -> np.ndarray:
@@ -229,7 +229,7 @@ def set_rows(texts: DataFrame) -> DataFrame:
                     names=["id", "shingles", "n", "sketch"],
                 )
 
-    return texts.select("id", "text").mapInArrow(run, "id long, shingles binary, n long, sketch binary")
+    return texts.select("id", "text").mapInArrow(handing_back(run), "id long, shingles binary, n long, sketch binary")
 
 
 def possible_pairs(rows: DataFrame, sets: DataFrame) -> DataFrame:
@@ -280,7 +280,7 @@ def possible_pairs(rows: DataFrame, sets: DataFrame) -> DataFrame:
                 pairs = sorted(found)
                 yield pa.RecordBatch.from_arrays([pa.array([int(p[k]) for p in pairs], pa.int64()) for k in (0, 1)], names=["a", "b"])
 
-    return dealt.mapInArrow(run, "a long, b long").distinct()
+    return dealt.mapInArrow(handing_back(run), "a long, b long").distinct()
 
 
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -310,7 +310,7 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
                         links.append((a, rb))
             yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in links], pa.int64()) for i in (0, 1)], names=["a", "b"])
 
-    return dealt.mapInArrow(run, "a long, b long").distinct()
+    return dealt.mapInArrow(handing_back(run), "a long, b long").distinct()
 
 
 def similarity_join(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:

@@ -96,3 +96,26 @@ def stage_rows(df):
 def shingles_of(text):
     words = [w for w in re.split("[\x20\x09-\x0d]+", re.sub("[A-Z]", lambda m: m[0].lower(), text or "")) if w]
     return {tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))} if words else set()
+
+
+def test_release_reaches_the_executors(spark, monkeypatch):
+    from coaccess.llm import common
+
+    monkeypatch.setattr(common.session, "release", lambda spark: None)  # the driver's part
+    beans = spark.sparkContext._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans
+    full = lambda: sum(b.getCollectionCount() for b in beans() if any(x in b.getName() for x in ("Old", "MarkSweep")))
+    before = full()
+    common.release(spark)
+    assert full() > before
+
+
+def test_a_worker_hands_back_memory_after_each_task(spark, monkeypatch):
+    import pyarrow as pa
+
+    from coaccess.llm import common
+
+    given_back = []
+    monkeypatch.setattr(common.pa, "default_memory_pool", lambda: type("Pool", (), {"release_unused": lambda self: given_back.append(1)})())
+    batch = pa.RecordBatch.from_pydict({"id": [1, 2]})
+    assert [b.num_rows for b in common.handing_back(lambda batches: batches)(iter([batch, batch]))] == [2, 2]
+    assert given_back == [1]
